@@ -1,10 +1,11 @@
 """Similarity join on sets of word shingles by prefixes of token combinations, and the components of its links.
 
 Tokens (shingles) are ordered rare ones first, by hash within a class. A document of n tokens may lose t = n - ceil(0.8 n)
-of them to any partner, so it indexes a prefix that keeps a signature whichever t tokens are lost: each rare token is
+of them to any partner, so it indexes a prefix that keeps m signatures whichever t tokens are lost: each rare token is
 a signature; frequent tokens fall into hashed classes of a few tokens each, and every pair within a class is one. A
 class of c tokens survives the loss of c - 2 of them, so the prefix grows until rare tokens plus the sum of (c - 1)
-exceeds t. Both partners of a link then share a signature. Texts of one set are joined as one before all this.
+reaches t + m. Both partners of a link then share at least m signatures, m being a tenth of the smaller set. Texts of
+one set are joined as one before all this.
 
 Candidates are verified exactly. Sets that share signatures are first linked in stars, one partner for each set; what
 is then joined needs no further look, and only members of one posting list that still lie apart are compared with
@@ -44,16 +45,25 @@ def token_sets(batches: Iterator[pa.RecordBatch], n: int = 5) -> Iterator[tuple[
             yield d, np.unique(prints[a:b])
 
 
+def _digest(tokens: np.ndarray) -> bytes:
+    return hashlib.blake2b(tokens.tobytes(), digest_size=16).digest()
+
+
+def _alias(digest: bytes) -> int:
+    return int.from_bytes(digest[:8], "little", signed=True)
+
+
 def _sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     rows = []
 
     def flush() -> pa.RecordBatch:
-        batch = pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["doc_id", "n_shingles", "digest"])
+        batch = pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.binary(), pa.int64()), strict=True)], names=["doc_id", "n_shingles", "digest", "alias"])
         rows.clear()
         return batch
 
     for d, s in token_sets(batches):
-        rows.append((d, len(s), hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None))
+        digest = _digest(s) if len(s) else None
+        rows.append((d, len(s), digest, digest and _alias(digest)))
         if len(rows) == 10_000:
             yield flush()
     if rows:
@@ -130,9 +140,9 @@ def frequent_tokens(rows: DataFrame, least: int, n: int) -> np.ndarray:
 
 
 def signatures(tokens: np.ndarray, frequent: np.ndarray) -> np.ndarray:
-    """Signatures of a set's prefix; two sets with Jaccard similarity of 0.8 or more share one."""
+    """Signatures of a set's prefix; two sets with Jaccard similarity of 0.8 or more share max(1, smaller // 10)."""
     n = len(tokens)
-    loss = n - -(-80 * n // 100)
+    loss = n - -(-80 * n // 100) + max(1, n // 10) - 1
     at = np.searchsorted(frequent, tokens)
     often = (frequent[np.minimum(at, len(frequent) - 1)] == tokens) if len(frequent) else np.zeros(n, bool)
     rare = tokens[~often]
@@ -210,8 +220,8 @@ def linked(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     spark, n = docs.sparkSession, partitions(docs.sparkSession)
     folder = workspace(spark, "jaccard")
     rows = text_column(docs, text, key)
-    sizes = settled(rows.mapInArrow(_sizes, "doc_id long, n_shingles long, digest binary"), f"{folder}/sizes")
-    classes = settled(sizes.where("n_shingles > 0").groupBy("digest", "n_shingles").agg(F.min("doc_id").alias("rep")), f"{folder}/classes")
+    sizes = settled(rows.mapInArrow(_sizes, "doc_id long, n_shingles long, digest binary, alias long"), f"{folder}/sizes")
+    classes = settled(sizes.where("n_shingles > 0").groupBy("digest", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("alias").alias("alias")), f"{folder}/classes")
     joined = _joined(spark, rows, classes, folder, n)
     found = classes.join(joined, classes["rep"] == joined["node"], "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
     full = sizes.where("n_shingles > 0").join(found, "digest").select("doc_id", "n_shingles", "component_id")
@@ -223,15 +233,19 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
     total = classes.agg(F.sum("n_shingles")).first()[0] or 0
     frequent = spark.sparkContext.broadcast(frequent_tokens(rows, max(FREQUENT, total // MOST_FREQUENT), n))
     release(spark)
-    reps = classes.where("rep IS NOT NULL AND n_shingles > 1").select(F.col("rep").alias("doc_id"))
-    texts = rows.where("doc_id IS NOT NULL").join(reps, "doc_id", "left_semi")
-
     def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out, done = Router(n, ["keys", "ids", "sizes"]), None
-        for d, s in token_sets(batches):
+        out, seen = Router(n, ["keys", "ids", "sizes"]), set()
+        for _, s in token_sets(batches):
+            if len(s) < 2:
+                continue
+            alias = _alias(_digest(s))
+            if alias in seen:
+                continue
+            seen.add(alias)
             keys = signatures(s, frequent.value)
-            if len(keys) and out.add(keys, np.full(len(keys), d, "<i8"), np.full(len(keys), len(s), "<u4")):
+            if out.add(keys, np.full(len(keys), alias, "<i8"), np.full(len(keys), len(s), "<u4")):
                 yield from out.flush()
+                seen.clear()
         yield from out.flush()
 
     def post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -245,32 +259,44 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
         keys, ids, size = keys[several], ids[several], size[several]
         for low in range(0, len(keys), 50_000):
             part = slice(low, low + 50_000)
-            yield pa.RecordBatch.from_arrays([pa.array(keys[part].view("<i8")), pa.array(ids[part]), pa.array(size[part].astype(np.int32))], names=["signature", "doc_id", "size"])
+            yield pa.RecordBatch.from_arrays([pa.array(keys[part].view("<i8")), pa.array(ids[part]), pa.array(size[part].astype(np.int32))], names=["signature", "alias", "size"])
 
-    postings = settled(routed(texts.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, doc_id long, size int"), f"{folder}/postings")
-    release(spark)
-    shared = settled(postings.select("doc_id").distinct(), f"{folder}/shared")
-    sets = settled(texts.join(shared, "doc_id", "left_semi").mapInArrow(_set_rows, "doc_id long, tokens binary").dropDuplicates(["doc_id"]), f"{folder}/sets")
+    # a set is named by the first half of its digest here; names that collide lead to every set they stand for
+    named = classes.where("rep IS NOT NULL").select("alias", F.col("rep").alias("doc_id"))
+    shared = settled(routed(rows.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, alias long, size int"), f"{folder}/shared")
+    postings = settled(shared.join(named, "alias").select("signature", "doc_id", "size"), f"{folder}/postings")
     release(spark)
+    needed = F.greatest(F.lit(1), F.floor(F.least("sa", "sb") / 10))
+    alike = F.expr("100 * least(sa, sb) >= 80 * greatest(sa, sb)")
 
     # first round: each set with the smallest other id of its postings, chosen by most votes
-    heads = postings.groupBy("signature").agg(F.min(F.struct("doc_id", "size")).alias("head"))
-    near = postings.join(heads, "signature").where("doc_id <> head.doc_id AND 100 * least(size, head.size) >= 80 * greatest(size, head.size)")
-    votes = near.groupBy(F.col("head.doc_id").alias("a"), F.col("doc_id").alias("b")).count()
-    stars = votes.groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a")).select("a", "b")
-    edges = settled(verified(stars, sets), f"{folder}/links-1")
+    heads = postings.groupBy("signature").agg(F.min(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"))).alias("head"))
+    near = postings.join(heads, "signature").select("head.a", "head.sa", F.col("doc_id").alias("b"), F.col("size").alias("sb")).where((F.col("a") != F.col("b")) & alike)
+    votes = near.groupBy("a", "b", "sa", "sb").count().where(2 * F.col("count") >= needed)
+    stars = settled(votes.groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a")).select("a", "b"), f"{folder}/pairs-1")
+    edges = settled(verified(stars, _sets_of(rows, stars)), f"{folder}/links-1")
+    release(spark)
     found = components(edges, f"{folder}/components-1")
 
-    # second round: sets that share a signature and still lie apart
+    # second round: sets that share enough signatures and still lie apart
     placed = postings.join(found, postings["doc_id"] == found["node"], "left").select("signature", "doc_id", "size", F.coalesce("component", "doc_id").alias("c"))
     split = placed.groupBy("signature").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 <> c2").select("signature")
     left = settled(placed.join(split, "signature", "left_semi"), f"{folder}/apart")
     x, y = left.select("signature", F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), left.select("signature", F.col("doc_id").alias("b"), F.col("size").alias("sb"), F.col("c").alias("cb"))
-    rest = x.join(y, "signature").where("ca <> cb AND a < b AND 100 * least(sa, sb) >= 80 * greatest(sa, sb)").select("a", "b").distinct()
-    more = settled(verified(rest.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), sets), f"{folder}/links-2")
+    rest = x.join(y, "signature").where((F.col("ca") != F.col("cb")) & (F.col("a") < F.col("b")) & alike).groupBy("a", "b", "sa", "sb").count().where(F.col("count") >= needed).select("a", "b")
+    tried = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    rest = settled(rest.join(tried, ["a", "b"], "left_anti"), f"{folder}/pairs-2")
+    more = settled(verified(rest, _sets_of(rows, rest)), f"{folder}/links-2")
+    release(spark)
     return components(edges.unionByName(more), f"{folder}/components-2")
 
 
+def _sets_of(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(doc_id, tokens) of the documents in pairs; one row for repeated rows."""
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    return rows.join(wanted, "doc_id", "left_semi").mapInArrow(_set_rows, "doc_id long, tokens binary").dropDuplicates(["doc_id"])
+
+
 def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     ids, sets, size = [], [], 0
     for d, s in token_sets(batches):
