@@ -10,6 +10,7 @@ from __future__ import annotations
 import re
 import struct
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -20,13 +21,46 @@ from pyspark.sql import functions as F
 
 from joinery.llm.common import open_fs, partitions, settled, text_column, workspace, write_file
 
-CACHE_ENTRIES = 300_000
+CACHE_ENTRIES = 160_000
 #: By tokenizer file; a worker that is used again keeps what it has learnt.
 _CACHES: dict[str, "ChunkCache"] = {}
+#: A chunk of letters that are their own normal form, then ASCII marks (no apostrophe): every pre-tokenizer here makes
+#: the two runs pieces of their own, so the model alone can encode them.
+_PLAIN = re.compile("( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\\[-`{-~]*)")
+#: Words with single newlines between them, each of which is a piece of its own.
+_LINES = re.compile(r" ?\S+(\n\S+)+")
 _UNSURE = re.compile("[\x1c-\x1f\x85]|<\\|")
+#: White space that is not one space or one newline between two words: cut by expression then.
+_UNEVEN = re.compile(r"[^\S \n]")
 _SPACED = re.compile(r" ?\S+|\s+(?!\S)|\s+")
 
 
+def _byte_level() -> dict[int, str]:
+    """Byte to the character that byte-level vocabularies write it as: itself if it is visible, else the next from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(b) for b in shown} | {b: chr(256 + k) for k, b in enumerate(hidden)}
+
+
+_BYTE_LEVEL = _byte_level()
+
+
+def _plain_letters(tokenizer) -> bool:
+    """Whether the tokenizer treats probes of plain letters and marks as two runs given to the model."""
+    try:
+        for probe in ("Abc", "abÉÿ,", "zß.)"):
+            text = tokenizer.normalizer.normalize_str(probe) if tokenizer.normalizer else probe
+            runs = [r for r in _PLAIN.fullmatch(text).groups() if r]
+            mapped = [r.encode().decode("latin-1").translate(_BYTE_LEVEL) for r in runs]
+            if [p for p, _ in tokenizer.pre_tokenizer.pre_tokenize_str(text)] != mapped:
+                return False
+            if [t.id for m in mapped for t in tokenizer.model.tokenize(m)] != tokenizer.encode(probe, add_special_tokens=False).ids:
+                return False
+        return True
+    except Exception:  # another kind of model
+        return False
+
+
 class ChunkCache(dict):
     """Chunk of text to its ids as little-endian unsigned 32-bit bytes; when full, it keeps what is used again."""
 
@@ -34,13 +68,16 @@ class ChunkCache(dict):
     def of(path: str) -> ChunkCache:
         return _CACHES.get(path) or _CACHES.setdefault(path, ChunkCache(path))
 
-    def __init__(self, path: str) -> None:
+    def __init__(self, path: str, before: str = "") -> None:
         super().__init__()
         from tokenizers import Tokenizer
 
+        self.path, self.before, self.spaced = path, before, None
         self.older: dict[str, bytes] = {}
         self.tokenizer = Tokenizer.from_file(path)
+        self.model, self.plain = self.tokenizer.model, _plain_letters(self.tokenizer)
         pre = self.tokenizer.pre_tokenizer
+        self.lowers = self.tokenizer.normalizer is not None and self.tokenizer.normalizer.normalize_str("É") == "é"
         # a leading space belongs to the next piece unless the pre-tokenizer drops white space
         self.keeps_space = any(" " in s or "Ġ" in s for s, _ in pre.pre_tokenize_str("a b"))
 
@@ -50,16 +87,40 @@ class ChunkCache(dict):
             self.clear()
         ids = self.older.get(chunk)
         if ids is None:
-            ids = np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, "<u4").tobytes()
-        self[chunk] = ids
+            ids = self[chunk] = self._encoded(self.before + chunk)
+        else:
+            self[chunk] = ids
         return ids
 
+    def _encoded(self, chunk: str) -> bytes:
+        if "\n" in chunk and self.keeps_space and _LINES.fullmatch(chunk):
+            first, *rest = chunk.split("\n")
+            line = self._encoded("\n") if len(chunk) > 1 else b""
+            return self._encoded(first) + b"".join(line + self._encoded(r) for r in rest)
+        runs = self.plain and _PLAIN.fullmatch(chunk)
+        if not runs:
+            return np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, "<u4").tobytes()
+        out = array("I")
+        for run in runs.groups():
+            if run:
+                run = run.lower() if self.lowers else run
+                if not run.isascii() or run[0] == " ":
+                    run = run.encode().decode("latin-1").translate(_BYTE_LEVEL)
+                out.extend([t.id for t in self.model.tokenize(run)])
+        return out.tobytes()
+
     def encode(self, text: str) -> bytes:
         """The ids of a whole text, the same as the tokenizer's own."""
         if _UNSURE.search(text):
             return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        parts = _SPACED.findall(text) if self.keeps_space else text.replace("\n", " ").split(" ")
-        return b"".join(map(self.__getitem__, parts))
+        if not self.keeps_space:
+            return b"".join(map(self.__getitem__, text.replace("\n", " ").split(" ")))
+        if "  " in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n" or _UNEVEN.search(text):
+            return b"".join(map(self.__getitem__, _SPACED.findall(text)))
+        if self.spaced is None:
+            self.spaced = ChunkCache(self.path, " ")
+        parts = text.split(" ")
+        return self[parts[0]] + b"".join(map(self.spaced.__getitem__, parts[1:]))
 
 
 # ---------------------------------------------------------------- bit-packed shards
