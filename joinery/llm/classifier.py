@@ -168,7 +168,7 @@ def train(docs: DataFrame, labels: DataFrame, target: str = "quality", limit: in
     marks = labels.select(labels[key].cast("long").alias("doc_id"), labels[target].cast("int").alias("label")).dropna().groupBy("doc_id").agg(F.max("label").alias("label"))
     chosen = marks.orderBy(F.xxhash64(F.lit("sample"), "doc_id"), "doc_id").limit(limit)
     rows = text_column(docs, text, key).join(F.broadcast(chosen), "doc_id")  # at most `limit` ids and labels
-    rows = settled(rows, f"{workspace(spark, 'classifier')}/sample").repartition(SKETCHES, "doc_id")
+    rows = settled(rows, f"{workspace(spark, 'classifier')}/sample")
 
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros((BUCKETS, DIMENSIONS), np.float32)
@@ -177,7 +177,7 @@ def train(docs: DataFrame, labels: DataFrame, target: str = "quality", limit: in
             total += context_sums(bucket, doc)
         yield pa.RecordBatch.from_pydict({"sums": pa.array([total.tobytes()], pa.binary())})
 
-    parts = rows.mapInArrow(sums, "sums binary").collect()  # SKETCHES rows of BUCKETS x DIMENSIONS numbers
+    parts = rows.coalesce(SKETCHES).mapInArrow(sums, "sums binary").collect()  # at most SKETCHES rows of BUCKETS x DIMENSIONS numbers
     vectors = word_vectors(sum((np.frombuffer(r.sums, np.float32).reshape(BUCKETS, DIMENSIONS) for r in parts), np.zeros((BUCKETS, DIMENSIONS), np.float32)))
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
