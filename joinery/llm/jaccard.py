@@ -4,12 +4,13 @@ Tokens (shingles) are ordered rare ones first, by hash within a class. A documen
 of them to any partner, so it indexes a prefix that keeps m signatures whichever t tokens are lost: each rare token is
 a signature; frequent tokens fall into hashed classes of a few tokens each, and every pair within a class is one. A
 class of c tokens survives the loss of c - 2 of them, so the prefix grows until rare tokens plus the sum of (c - 1)
-reaches t + m. Both partners of a link then share at least m signatures, m being a tenth of the smaller set. Texts of
-one set are joined as one before all this.
+reaches t + m, m being a tenth of n. How many signatures two sets share then bounds their overlap from above, and few
+candidates are left. Texts of one set are joined as one before all this.
 
-Candidates are verified exactly. Sets that share signatures are first linked in stars, one partner for each set; what
-is then joined needs no further look, and only members of one posting list that still lie apart are compared with
-each other. So a large group of near copies costs a star, not its pairs, and no link between components is lost.
+Candidates are verified exactly. In a few rounds each set is compared with one partner, the head of its posting lists
+in an order that changes by round, unless links have joined the two by then. After that only members of one posting
+list that still lie apart are compared with each other. So a large group of near copies costs some stars, not its
+pairs, and no link between components is lost.
 """
 
 from __future__ import annotations
@@ -28,6 +29,8 @@ from joinery.llm.common import U64, chunks, from_planes, lowered, mix, partition
 #: larger; so there are at most MOST_FREQUENT of them (8 bytes each), and that list alone is broadcast.
 FREQUENT, MOST_FREQUENT = 48, 1 << 20
 PER_CLASS = 8
+#: Rounds of stars before all pairs that still lie apart.
+STARS = 4
 FLUSH = 1 << 20
 
 
@@ -266,29 +269,50 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
     shared = settled(routed(rows.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, alias long, size int"), f"{folder}/shared")
     postings = settled(shared.join(named, "alias").select("signature", "doc_id", "size"), f"{folder}/postings")
     release(spark)
-    needed = F.greatest(F.lit(1), F.floor(F.least("sa", "sb") / 10))
-    alike = F.expr("100 * least(sa, sb) >= 80 * greatest(sa, sb)")
-
-    # first round: each set with the smallest other id of its postings, chosen by most votes
-    heads = postings.groupBy("signature").agg(F.min(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"))).alias("head"))
-    near = postings.join(heads, "signature").select("head.a", "head.sa", F.col("doc_id").alias("b"), F.col("size").alias("sb")).where((F.col("a") != F.col("b")) & alike)
-    votes = near.groupBy("a", "b", "sa", "sb").count().where(2 * F.col("count") >= needed)
-    stars = settled(votes.groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a")).select("a", "b"), f"{folder}/pairs-1")
-    edges = settled(verified(stars, _sets_of(rows, stars)), f"{folder}/links-1")
+    edges = tried = None
+    found = spark.createDataFrame([], "node long, component long")
+    for k in range(STARS):
+        placed = _placed(postings, found)
+        head = F.min_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), F.xxhash64(F.lit(k), "doc_id"))
+        near = placed.join(placed.groupBy("signature").agg(head.alias("head")), "signature").select("head.*", F.col("doc_id").alias("b"), F.col("size").alias("sb"), "c").where((F.col("ca") != F.col("c")) & _alike())
+        votes = near.groupBy("a", "b", "sa", "sb").count().where(2 * F.col("count") >= _needed())
+        pairs = votes.groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        pairs = settled(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), f"{folder}/pairs-{k}")
+        links = settled(verified(pairs, _sets_of(rows, pairs)), f"{folder}/links-{k}")
+        tried, edges = (pairs, links) if tried is None else (tried.unionByName(pairs), edges.unionByName(links))
+        release(spark)
+        found = components(edges, f"{folder}/components-{k}")
+
+    # what is left: pairs of one signature in different components, at least one side outside its largest component there
+    placed = _placed(postings, found)
+    largest = placed.groupBy("signature", "c").count().groupBy("signature").agg(F.max_by("c", F.struct("count", "c")).alias("main"), F.count("*").alias("n")).where("n > 1").select("signature", "main")
+    left = settled(placed.join(largest, "signature"), f"{folder}/apart")
+    x = left.where("c <> main").select("signature", F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca"))
+    y = left.select("signature", F.col("doc_id").alias("b"), F.col("size").alias("sb"), F.col("c").alias("cb"), (F.col("c") == F.col("main")).alias("in_main"))
+    met = x.join(y, "signature").where((F.col("ca") != F.col("cb")) & (F.col("in_main") | (F.col("a") < F.col("b"))) & _alike())
+    both = met.groupBy(F.least("a", "b").alias("p"), F.greatest("a", "b").alias("q"), F.least("sa", "sb").alias("sa"), F.greatest("sa", "sb").alias("sb")).count().where(F.col("count") >= _needed())
+    rest = settled(both.select(F.col("p").alias("a"), F.col("q").alias("b")).join(tried, ["a", "b"], "left_anti"), f"{folder}/pairs-rest")
+    more = settled(verified(rest, _sets_of(rows, rest)), f"{folder}/links-rest")
     release(spark)
-    found = components(edges, f"{folder}/components-1")
-
-    # second round: sets that share enough signatures and still lie apart
-    placed = postings.join(found, postings["doc_id"] == found["node"], "left").select("signature", "doc_id", "size", F.coalesce("component", "doc_id").alias("c"))
-    split = placed.groupBy("signature").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 <> c2").select("signature")
-    left = settled(placed.join(split, "signature", "left_semi"), f"{folder}/apart")
-    x, y = left.select("signature", F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), left.select("signature", F.col("doc_id").alias("b"), F.col("size").alias("sb"), F.col("c").alias("cb"))
-    rest = x.join(y, "signature").where((F.col("ca") != F.col("cb")) & (F.col("a") < F.col("b")) & alike).groupBy("a", "b", "sa", "sb").count().where(F.col("count") >= needed).select("a", "b")
-    tried = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    rest = settled(rest.join(tried, ["a", "b"], "left_anti"), f"{folder}/pairs-2")
-    more = settled(verified(rest, _sets_of(rows, rest)), f"{folder}/links-2")
-    release(spark)
-    return components(edges.unionByName(more), f"{folder}/components-2")
+    return components(edges.unionByName(more), f"{folder}/components-rest")
+
+
+def _placed(postings: DataFrame, found: DataFrame) -> DataFrame:
+    """Postings with the component that each set is in so far."""
+    return postings.join(found, postings["doc_id"] == found["node"], "left").select("signature", "doc_id", "size", F.coalesce("component", "doc_id").alias("c"))
+
+
+def _alike():
+    return F.expr("100 * least(sa, sb) >= 80 * greatest(sa, sb)")
+
+
+def _needed():
+    """Least number of signatures that linked sets of sa and sb tokens share.
+
+    They overlap in o = ceil(80 (sa + sb) / 180) tokens at least, so the one whose prefix ends first loses its size
+    less o, out of a prefix that holds a fifth and a tenth of its size.
+    """
+    return F.expr("greatest(1, ceil(80 * (sa + sb) / 180) + least(sa div 5 + greatest(1, sa div 10) - sa, sb div 5 + greatest(1, sb div 10) - sb))")
 
 
 def _sets_of(rows: DataFrame, pairs: DataFrame) -> DataFrame:
