@@ -28,7 +28,8 @@ _CACHES: dict[str, "ChunkCache"] = {}
 #: the two runs pieces of their own, so the model alone can encode them.
 _PLAIN = re.compile("( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\\[-`{-~]*)")
 #: Words with single newlines between them, each of which is a piece of its own.
-_LINES = re.compile(r" ?\S+(\n\S+)+")
+_LINES = re.compile(r"\S+(\n\S+)+")
+_LETTERS = frozenset("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ" + "".join(chr(c) for c in range(0xC0, 0x100) if c not in (0xD7, 0xF7)))
 _UNSURE = re.compile("[\x1c-\x1f\x85]|<\\|")
 #: White space that is not one space or one newline between two words: cut by expression then.
 _UNEVEN = re.compile(r"[^\S \n]")
@@ -72,7 +73,7 @@ class ChunkCache(dict):
         super().__init__()
         from tokenizers import Tokenizer
 
-        self.path, self.before, self.spaced = path, before, None
+        self.path, self.before, self.spaced, self.marks = path, before, None, self
         self.older: dict[str, bytes] = {}
         self.tokenizer = Tokenizer.from_file(path)
         self.model, self.plain = self.tokenizer.model, _plain_letters(self.tokenizer)
@@ -82,31 +83,36 @@ class ChunkCache(dict):
         self.keeps_space = any(" " in s or "Ġ" in s for s, _ in pre.pre_tokenize_str("a b"))
 
     def __missing__(self, chunk: str) -> bytes:
+        if "\n" in chunk and self.keeps_space and _LINES.fullmatch(chunk):
+            first, *rest = chunk.split("\n")
+            line = self.marks["\n"]
+            return self[first] + b"".join(line + self.marks[r] for r in rest)
+        core = chunk.rstrip(".,;:!?")
+        if len(core) < len(chunk) and core and self.plain and core[-1] in _LETTERS:
+            # a letter and a mark never share a piece, so both parts are looked up
+            return self[core] + self.marks[chunk[len(core) :]]
         if len(self) >= CACHE_ENTRIES:
             self.older = dict(self)
             self.clear()
         ids = self.older.get(chunk)
         if ids is None:
-            ids = self[chunk] = self._encoded(self.before + chunk)
-        else:
-            self[chunk] = ids
+            ids = self._encoded(self.before, chunk)
+        self[chunk] = ids
         return ids
 
-    def _encoded(self, chunk: str) -> bytes:
-        if "\n" in chunk and self.keeps_space and _LINES.fullmatch(chunk):
-            first, *rest = chunk.split("\n")
-            line = self._encoded("\n") if len(chunk) > 1 else b""
-            return self._encoded(first) + b"".join(line + self._encoded(r) for r in rest)
-        runs = self.plain and _PLAIN.fullmatch(chunk)
+    def _encoded(self, before: str, chunk: str) -> bytes:
+        if self.plain and chunk.isascii() and chunk.isalpha():
+            run = chunk.lower() if self.lowers else chunk
+            return array("I", [t.id for t in self.model.tokenize("Ġ" + run if before else run)]).tobytes()
+        whole = before + chunk
+        runs = self.plain and _PLAIN.fullmatch(whole)
         if not runs:
-            return np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, "<u4").tobytes()
+            return np.array(self.tokenizer.encode(whole, add_special_tokens=False).ids, "<u4").tobytes()
         out = array("I")
         for run in runs.groups():
             if run:
                 run = run.lower() if self.lowers else run
-                if not run.isascii() or run[0] == " ":
-                    run = run.encode().decode("latin-1").translate(_BYTE_LEVEL)
-                out.extend([t.id for t in self.model.tokenize(run)])
+                out.extend([t.id for t in self.model.tokenize(run.encode().decode("latin-1").translate(_BYTE_LEVEL))])
         return out.tobytes()
 
     def encode(self, text: str) -> bytes:
@@ -119,10 +125,19 @@ class ChunkCache(dict):
             return b"".join(map(self.__getitem__, _SPACED.findall(text)))
         if self.spaced is None:
             self.spaced = ChunkCache(self.path, " ")
+            self.spaced.marks = self
         parts = text.split(" ")
         return self[parts[0]] + b"".join(map(self.spaced.__getitem__, parts[1:]))
 
 
+def _texts(batches: Iterator[pa.RecordBatch], step: int = 256) -> Iterator[tuple[int | None, str | None]]:
+    """(doc id, text) with few texts held as Python strings at a time."""
+    for batch in batches:
+        for low in range(0, batch.num_rows, step):
+            part = batch.slice(low, step)
+            yield from zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist(), strict=True)
+
+
 # ---------------------------------------------------------------- bit-packed shards
 
 #: A shard: magic, version, bits per id, ids per block, numbers of documents and of ids (fixed header); then the
@@ -215,18 +230,17 @@ def write_shards(docs: DataFrame, tokenizer: str, end_id: int, folder: str | Non
         shard, end = TaskContext.get().partitionId(), np.array([end_id], "<u4").tobytes()
         doc_ids, lengths, blocks, rest, n_ids = [], [], [], [], 0
         held = 0
-        for batch in batches:
-            for d, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                ids = cache.encode(text or "") + end
-                doc_ids.append(-(1 << 63) if d is None else d)
-                lengths.append(len(ids) // 4)
-                rest.append(ids)
-                held += len(ids) // 4
-                if held >= 16 * BLOCK_IDS:
-                    whole = np.frombuffer(b"".join(rest), "<u4")
-                    full = len(whole) // BLOCK_IDS * BLOCK_IDS
-                    blocks += [pack_bits(whole[k : k + BLOCK_IDS], bits) for k in range(0, full, BLOCK_IDS)]
-                    rest, held = [whole[full:].tobytes()], len(whole) - full
+        for d, text in _texts(batches):
+            ids = cache.encode(text or "") + end
+            doc_ids.append(-(1 << 63) if d is None else d)
+            lengths.append(len(ids) // 4)
+            rest.append(ids)
+            held += len(ids) // 4
+            if held >= 16 * BLOCK_IDS:
+                whole = np.frombuffer(b"".join(rest), "<u4")
+                full = len(whole) // BLOCK_IDS * BLOCK_IDS
+                blocks += [pack_bits(whole[k : k + BLOCK_IDS], bits) for k in range(0, full, BLOCK_IDS)]
+                rest, held = [whole[full:].tobytes()], len(whole) - full
         if not doc_ids:
             return
         whole = np.frombuffer(b"".join(rest), "<u4")
@@ -349,18 +363,17 @@ def pieces_of(docs: DataFrame, tokenizer: str, end_id: int, size: int, keep_ids:
                 c.clear()
             return batch
 
-        for batch in batches:
-            for d, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                ids = cache.encode(text or "") + end
-                n, at, k = len(ids) // 4, 0, 0
-                length = n % size or size
-                while at < n:
-                    blob = ids[4 * at : 4 * (at + length)]
-                    rank = ranks.get(length, 0)
-                    ranks[length] = rank + 1
-                    for c, v in zip(out, (d, k, at, length, zlib.crc32(blob), part, rank, blob if keep_ids else None), strict=True):
-                        c.append(v)
-                    at, k, length = at + length, k + 1, size
+        for d, text in _texts(batches):
+            ids = cache.encode(text or "") + end
+            n, at, k = len(ids) // 4, 0, 0
+            length = n % size or size
+            while at < n:
+                blob = ids[4 * at : 4 * (at + length)]
+                rank = ranks.get(length, 0)
+                ranks[length] = rank + 1
+                for c, v in zip(out, (d, k, at, length, zlib.crc32(blob), part, rank, blob if keep_ids else None), strict=True):
+                    c.append(v)
+                at, k, length = at + length, k + 1, size
             if len(out[0]) >= 5_000:
                 yield flush()
         if out[0]:
