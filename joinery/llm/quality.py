@@ -100,16 +100,13 @@ def ablation(entries: DataFrame, policy: str) -> DataFrame:
     return entries.agg(F.array(*sums).alias("r")).select(F.explode("r").alias("r")).select("r.*")
 
 
-def apply_rules(docs: DataFrame, policy: str = "v2", text: str = "text", key: str = "doc_id") -> DataFrame:
+def apply_rules(docs: DataFrame, policy: str = "v2", text: str = "text") -> DataFrame:
     """docs without the rows that the policy rejects, all columns kept; verdicts are made in the row itself.
 
-    The measurements are taken on a struct of the whole row, so columns of any name pass through.
+    A row travels as a struct, so columns of any names pass through. The filter also reads a column that Spark may not
+    compute twice; else it would be pushed below the measurements and repeat them once for every use.
     """
-    rows = docs.select(F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"))
-    flat = rows.select("row", F.col("row")[text].alias("text"))
-    return _with_verdict(flat, policy).where("_kept").select("row.*")
-
-
-def _with_verdict(flat: DataFrame, policy: str) -> DataFrame:
-    entries = ledger(flat.select(F.struct("row").alias("carried"), "text"), "text", "carried")
-    return entries.select(F.col("doc_id.row").alias("row"), kept("failed", policy).alias("_kept"))
+    rows = docs.select(F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"), docs[f"`{text}`"].alias("text"))
+    entries = ledger(rows.select(F.struct("row").alias("carried"), "text"), "text", "carried")
+    judged = entries.select(F.col("doc_id.row").alias("row"), "failed", F.monotonically_increasing_id().alias("nth"))
+    return judged.where(kept("failed", policy) & (F.col("nth") >= 0)).select("row.*")
