@@ -62,8 +62,8 @@ def refine(members: DataFrame, connector_parents: DataFrame, changes: DataFrame,
 
 def turns(picks: DataFrame) -> DataFrame:
     """picks (session_id, turn, component_id) as one selection a turn with all components picked so far: session_id, turn, component_id."""
-    so_far = F.collect_set("component_id").over(Window.partitionBy("session_id").orderBy("turn").rangeBetween(Window.unboundedPreceding, 0))
-    return picks.select("session_id", "turn", F.explode(so_far).alias("component_id")).distinct()
+    first = picks.groupBy("session_id", "component_id").agg(F.min("turn").alias("since"))
+    return picks.select("session_id", "turn").distinct().join(first, "session_id").where("since <= turn").select("session_id", "turn", "component_id")
 
 
 def as_of(events: DataFrame, snapshots: DataFrame, key: str, at: str, since: str, value: str) -> DataFrame:

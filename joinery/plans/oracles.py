@@ -94,7 +94,10 @@ def tables(depth: int = 5, complexity: int = 5, width: int = 1, n: str = "(SELEC
 
 def sql(final: str, extra: dict[str, str] | None = None, **options) -> str:
     """The final SELECT with the expressions that it needs, in their order."""
-    every = tables(**options) | (extra or {})
+    every = tables(**options)
+    # replacements keep their place; new names come before everything that may use them, after what they use
+    for name, text in (extra or {}).items():
+        every[name] = text
     needed: set[str] = set()
 
     def visit(text: str) -> None:

@@ -374,9 +374,9 @@ def _(spark, sf_dir):
     return scored(spark, sf_dir).select("session_id", "connector_id", "n_linked")
 
 
-@query("points", "SELECT session_id, connector_id, p0, round(sum_sq_penalty, 6) AS sum_sq_penalty, n_unlinked, n_foreign FROM pt")
+@query("points", "SELECT session_id, connector_id, p0, sum_sq_penalty, n_unlinked, n_foreign FROM pt")
 def _(spark, sf_dir):
-    return scored(spark, sf_dir).select("session_id", "connector_id", "p0", r6("sum_sq_penalty"), "n_unlinked", "n_foreign")
+    return scored(spark, sf_dir).select("session_id", "connector_id", "p0", "sum_sq_penalty", "n_unlinked", "n_foreign")
 
 
 _NORMS = {
@@ -388,28 +388,28 @@ _NORMS = {
 }
 for _name, (_norm, _aw, _d) in _NORMS.items():
 
-    @query(f"score_{_name}", f"SELECT session_id, connector_id, round(d, 6) AS distance, round(1 / (1 + d), 6) AS score FROM (SELECT *, {_d} AS d FROM pt)")
+    @query(f"score_{_name}", f"SELECT session_id, connector_id, d AS distance, round(1 / (1 + d), 9) AS score FROM (SELECT *, round({_d}, 9) AS d FROM pt)")
     def _(spark, sf_dir, norm=_norm, aw=_aw):
-        return scored(spark, sf_dir, norm, aw).select("session_id", "connector_id", r6("distance"), r6("score"))
+        return scored(spark, sf_dir, norm, aw).select("session_id", "connector_id", "distance", "score")
 
-    @query(f"topk_{_name}", f"SELECT session_id, rank, connector_id, round(d, 6) AS distance FROM (SELECT *, row_number() OVER (PARTITION BY session_id ORDER BY d, connector_id) AS rank FROM (SELECT *, round({_d}, 9) AS d FROM pt)) WHERE rank <= {K}")
+    @query(f"topk_{_name}", f"SELECT session_id, rank, connector_id, d AS distance FROM (SELECT *, row_number() OVER (PARTITION BY session_id ORDER BY d, connector_id) AS rank FROM (SELECT *, round({_d}, 9) AS d FROM pt)) WHERE rank <= {K}")
     def _(spark, sf_dir, norm=_norm, aw=_aw):
-        return topk.best(scored(spark, sf_dir, norm, aw), K).select("session_id", "rank", "connector_id", r6("distance"))
+        return topk.best(scored(spark, sf_dir, norm, aw), K).select("session_id", "rank", "connector_id", "distance")
 
 
-@query("score_lp3", "SELECT session_id, connector_id, round(pow(pow(p0, 3) + s3 + n_unlinked + n_foreign, 1 / 3.0::DOUBLE), 6) AS distance FROM pt JOIN (SELECT session_id, connector_id, sum(pow(penalty, 3)) AS s3 FROM sel JOIN plist USING (component_id) GROUP BY 1, 2) USING (session_id, connector_id)")
+@query("score_lp3", "SELECT session_id, connector_id, round(pow(pow(p0, 3) + s3 + n_unlinked + n_foreign, 1 / 3.0::DOUBLE), 9) AS distance FROM pt JOIN (SELECT session_id, connector_id, sum(pow(penalty, 3)) AS s3 FROM sel JOIN plist USING (component_id) GROUP BY 1, 2) USING (session_id, connector_id)")
 def _(spark, sf_dir):
-    return scored(spark, sf_dir, ("lp", 3)).select("session_id", "connector_id", r6("distance"))
+    return scored(spark, sf_dir, ("lp", 3)).select("session_id", "connector_id", "distance")
 
 
 @query(
     "score_weighted",
-    "SELECT session_id, connector_id, round(sqrt(any_value(p.p0) * any_value(p.p0) + sum(CASE WHEN l.connector_id IS NULL THEN w * w ELSE w * w * penalty * penalty END) + any_value(n_foreign)), 6) AS distance FROM (SELECT p.*, s.component_id, 1 + (s.component_id % 3) AS w FROM pt p JOIN sel s USING (session_id)) p LEFT JOIN plist l USING (component_id, connector_id) GROUP BY 1, 2",
+    "SELECT session_id, connector_id, round(sqrt(any_value(p.p0) * any_value(p.p0) + sum(CASE WHEN l.connector_id IS NULL THEN w * w ELSE w * w * penalty * penalty END) + any_value(n_foreign)), 9) AS distance FROM (SELECT p.*, s.component_id, 1 + (s.component_id % 3) AS w FROM pt p JOIN sel s USING (session_id)) p LEFT JOIN plist l USING (component_id, connector_id) GROUP BY 1, 2",
 )
 def _(spark, sf_dir):
     """Preferences of the user: each selected component weighs 1 to 3."""
     picked = anchored(spark, sf_dir).withColumn("weight", (1 + F.col("component_id") % 3).cast("double"))
-    return scoring.score(scoring.points(picked, ix(spark, sf_dir).inlined)).select("session_id", "connector_id", r6("distance"))
+    return scoring.score(scoring.points(picked, ix(spark, sf_dir).inlined)).select("session_id", "connector_id", "distance")
 
 
 @query("monotone_violations", "SELECT session_id, 0::BIGINT AS n FROM nsel WHERE session_id < 5")
@@ -424,17 +424,17 @@ def _(spark, sf_dir):
 
 # ---------------------------------------------------------------- top-K and baselines
 
-_TOP = "SELECT session_id, rank, connector_id, round(distance, 6) AS distance FROM top_all WHERE rank <= {}"
+_TOP = "SELECT session_id, rank, connector_id, distance FROM top_all WHERE rank <= {}"
 
 
 @query("topk_exhaustive", _TOP.format(K))
 def _(spark, sf_dir):
-    return answers(spark, sf_dir).select("session_id", "rank", "connector_id", r6("distance"))
+    return answers(spark, sf_dir).select("session_id", "rank", "connector_id", "distance")
 
 
 @query("topk_refined", _TOP.format(K))
 def _(spark, sf_dir):
-    return refined(spark, sf_dir)[0].select("session_id", "rank", "connector_id", r6("distance"))
+    return refined(spark, sf_dir)[0].select("session_id", "rank", "connector_id", "distance")
 
 
 for _n in (2, 5, 10):
@@ -442,14 +442,14 @@ for _n in (2, 5, 10):
     @query(f"topk_refined_k3_n{_n}", _TOP.format(3), selection=f"sel_n{_n}")
     def _(spark, sf_dir, n=_n):
         picked = workloads.uniform(spark, repository(spark, sf_dir).components.count(), SESSIONS, n)
-        return refined(spark, sf_dir, 3, picked)[0].select("session_id", "rank", "connector_id", r6("distance"))
+        return refined(spark, sf_dir, 3, picked)[0].select("session_id", "rank", "connector_id", "distance")
 
 
 for _k2 in (2, 3, 5, 20):
 
     @query(f"topk_k{_k2}", _TOP.format(_k2))
     def _(spark, sf_dir, k=_k2):
-        return baselines.exhaustive(anchored(spark, sf_dir), ix(spark, sf_dir).inlined, k).select("session_id", "rank", "connector_id", r6("distance"))
+        return baselines.exhaustive(anchored(spark, sf_dir), ix(spark, sf_dir).inlined, k).select("session_id", "rank", "connector_id", "distance")
 
 
 for _d2 in (1, 2, 10, 20):
@@ -458,7 +458,7 @@ for _d2 in (1, 2, 10, 20):
     def _(spark, sf_dir, d=_d2):
         r = repository(spark, sf_dir, depth=d)
         i = once(spark, ("depth", sf_dir, d), lambda: _light(r))
-        return baselines.exhaustive(workloads.uniform(spark, r.components.count()), i.inlined, 3).select("session_id", "rank", "connector_id", r6("distance"))
+        return baselines.exhaustive(workloads.uniform(spark, r.components.count()), i.inlined, 3).select("session_id", "rank", "connector_id", "distance")
 
 
 def _light(r: Repository, iterations: int = 5) -> Index:
@@ -478,7 +478,7 @@ for _x, _wd in ((2, 1), (3, 1), (4, 1), (6, 1), (8, 2), (10, 2)):
     def _(spark, sf_dir, x=_x, w=_wd):
         r = repository(spark, sf_dir, complexity=x, width=w)
         i = once(spark, ("complexity", sf_dir, x, w), lambda: _light(r))
-        return baselines.exhaustive(workloads.uniform(spark, r.components.count()), i.inlined, 3).select("session_id", "rank", "connector_id", r6("distance"))
+        return baselines.exhaustive(workloads.uniform(spark, r.components.count()), i.inlined, 3).select("session_id", "rank", "connector_id", "distance")
 
 
 @query("topk_generated")
@@ -502,13 +502,13 @@ def _(spark, sf_dir):
 def _(spark, sf_dir):
     i = ix(spark, sf_dir)
     where = tables.directories(spark, sf_dir, i.repo.connectors)
-    return topk.federated(scored(spark, sf_dir), where, K).select("session_id", "rank", "connector_id", r6("distance"))
+    return topk.federated(scored(spark, sf_dir), where, K).select("session_id", "rank", "connector_id", "distance")
 
 
 @query("topk_all_lists", _TOP.format(K))
 def _(spark, sf_dir):
     i = ix(spark, sf_dir)
-    return baselines.all_lists(anchored(spark, sf_dir), i.inlined, i.importance_list, K)[0].select("session_id", "rank", "connector_id", r6("distance"))
+    return baselines.all_lists(anchored(spark, sf_dir), i.inlined, i.importance_list, K)[0].select("session_id", "rank", "connector_id", "distance")
 
 
 @query("all_lists_cost")
@@ -519,9 +519,9 @@ def _(spark, sf_dir):
 
 for _name, _f, _d in (("restricted", baselines.restricted, "sqrt(p0 * p0 + sum_sq_penalty + n_unlinked)"), ("importance_only", baselines.by_importance, "p0"), ("tightness_only", baselines.by_tightness, "sqrt(sum_sq_penalty + n_unlinked + n_foreign)")):
 
-    @query(f"topk_{_name}", f"SELECT session_id, rank, connector_id, round(d, 6) AS distance FROM (SELECT *, row_number() OVER (PARTITION BY session_id ORDER BY d, connector_id) AS rank FROM (SELECT *, round({_d}, 9) AS d FROM pt)) WHERE rank <= {K}")
+    @query(f"topk_{_name}", f"SELECT session_id, rank, connector_id, d AS distance FROM (SELECT *, row_number() OVER (PARTITION BY session_id ORDER BY d, connector_id) AS rank FROM (SELECT *, round({_d}, 9) AS d FROM pt)) WHERE rank <= {K}")
     def _(spark, sf_dir, f=_f):
-        return f(anchored(spark, sf_dir), ix(spark, sf_dir).inlined, K).select("session_id", "rank", "connector_id", r6("distance"))
+        return f(anchored(spark, sf_dir), ix(spark, sf_dir).inlined, K).select("session_id", "rank", "connector_id", "distance")
 
 
 @query("topk_exact_only", "SELECT s.session_id, connector_id FROM (SELECT session_id, list_sort(list(component_id)) AS m FROM sel GROUP BY 1) s JOIN defs ON defs.members = s.m")
@@ -529,9 +529,9 @@ def _(spark, sf_dir):
     return baselines.exact(anchored(spark, sf_dir), ix(spark, sf_dir).definitions)
 
 
-@query("termination_scores", "SELECT session_id, max(rank) AS k, round(1 / (1 + max(distance)), 6) AS score FROM top_all WHERE rank <= 10 GROUP BY 1")
+@query("termination_scores", "SELECT session_id, max(rank) AS k, round(1 / (1 + max(distance)), 9) AS score FROM top_all WHERE rank <= 10 GROUP BY 1")
 def _(spark, sf_dir):
-    return topk.termination(answers(spark, sf_dir)).select("session_id", "k", r6("score"))
+    return topk.termination(answers(spark, sf_dir)).select("session_id", "k", "score")
 
 
 @query("certificates", "SELECT session_id, 0::BIGINT AS n_better FROM nsel")
@@ -708,7 +708,7 @@ for _k in range(1, len(SETTINGS)):
 
     @query(f"topk_setting_{_k}", _TOP.format(K), weights=SETTINGS[_k], rounds=5)
     def _(spark, sf_dir, k=_k):
-        return _setting(spark, sf_dir, k).select("session_id", "rank", "connector_id", r6("distance"))
+        return _setting(spark, sf_dir, k).select("session_id", "rank", "connector_id", "distance")
 
 
 @query("held_out_ranking")
@@ -731,7 +731,7 @@ def _(spark, sf_dir):
     """The same selections with only the first five categories in the repository."""
     r = repository(spark, sf_dir, n_components=100)
     i = once(spark, ("noise", sf_dir), lambda: _light(r))
-    return baselines.exhaustive(workloads.uniform(spark, 100), i.inlined, K).select("session_id", "rank", "connector_id", r6("distance"))
+    return baselines.exhaustive(workloads.uniform(spark, 100), i.inlined, K).select("session_id", "rank", "connector_id", "distance")
 
 
 @query("ranking_slots", "SELECT session_id, rank, round(lead(distance) OVER w - distance, 6) AS gap, round(percent_rank() OVER w, 6) AS percent, ntile(2) OVER w AS half, dense_rank() OVER (PARTITION BY session_id ORDER BY distance) AS dense FROM (SELECT * FROM top_all WHERE rank <= 10) WINDOW w AS (PARTITION BY session_id ORDER BY distance, connector_id)")
@@ -787,13 +787,13 @@ _TURNS = {
 }
 
 
-@query("session_replay", "SELECT session_id // 1000 AS sid, session_id % 1000 AS turn, rank, connector_id, round(distance, 6) AS distance FROM top_all WHERE rank <= 3", extra=_TURNS)
+@query("session_replay", "SELECT session_id // 1000 AS sid, session_id % 1000 AS turn, rank, connector_id, distance FROM top_all WHERE rank <= 3", extra=_TURNS)
 def _(spark, sf_dir):
     """Each user turn adds a component; every turn is answered."""
     i = ix(spark, sf_dir)
     grown = interaction.turns(workloads.live_picks(spark, sf_dir, i.repo.components.count()))
     picked = grown.select((F.col("session_id") * 1000 + F.col("turn")).alias("session_id"), "component_id")
-    return baselines.exhaustive(picked, i.inlined, 3).select(F.floor(F.col("session_id") / 1000).alias("sid"), (F.col("session_id") % 1000).alias("turn"), "rank", "connector_id", r6("distance"))
+    return baselines.exhaustive(picked, i.inlined, 3).select(F.floor(F.col("session_id") / 1000).alias("sid"), (F.col("session_id") % 1000).alias("turn"), "rank", "connector_id", "distance")
 
 
 @query("session_k", "SELECT session_id, rank, connector_id FROM top_all WHERE rank <= 1 + session_id % 5")
@@ -877,14 +877,14 @@ def _(spark, sf_dir):
     return live.drain(live.canvases(picked), _name("canvases"), "update").groupBy("session_id").agg(F.max("n_selected").alias("n_selected"))
 
 
-@query("stream_completions", "SELECT session_id, rank, connector_id, round(distance, 6) AS distance FROM top_all WHERE rank <= 3", extra={"sel": "SELECT DISTINCT user_id AS session_id, (37 * user_id + (props->>'k')::BIGINT) % (SELECT count(*) FROM comp) AS component_id FROM events WHERE user_id < 20"})
+@query("stream_completions", "SELECT session_id, rank, connector_id, distance FROM top_all WHERE rank <= 3", extra={"sel": "SELECT DISTINCT user_id AS session_id, (37 * user_id + (props->>'k')::BIGINT) % (SELECT count(*) FROM comp) AS component_id FROM events WHERE user_id < 20"})
 def _(spark, sf_dir):
     """Completions of live selections, answered per micro-batch and written under the batch's number."""
     i = ix(spark, sf_dir)
     picked = live.picks(_stream(spark, sf_dir), i.repo.components.count()).where("session_id < 20")
     folder = f"{shared_dir(spark)}/joinery/{_name('completions')}"
     live.completions(picked, lambda batch: baselines.exhaustive(batch, i.inlined, 3), f"{folder}/out", f"{folder}/state")
-    return spark.read.parquet(f"{folder}/out").select("session_id", "rank", "connector_id", r6("distance"))
+    return spark.read.parquet(f"{folder}/out").select("session_id", "rank", "connector_id", "distance")
 
 
 def entry(spark: SparkSession, sf_dir: str = "/root/testdata/sf0.001") -> DataFrame:
