@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from joinery.llm.common import open_fs, partitions, settled, text_column, workspace, write_file
 
-CACHE_ENTRIES = 160_000
+CACHE_ENTRIES = 320_000
 #: By tokenizer file; a worker that is used again keeps what it has learnt.
 _CACHES: dict[str, "ChunkCache"] = {}
 #: A chunk of letters that are their own normal form, then ASCII marks (no apostrophe): every pre-tokenizer here makes
@@ -30,7 +30,8 @@ _PLAIN = re.compile("( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\\[-`{-~]*)")
 #: Words with single newlines between them, each of which is a piece of its own.
 _LINES = re.compile(r"\S+(\n\S+)+")
 _LETTERS = frozenset("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ" + "".join(chr(c) for c in range(0xC0, 0x100) if c not in (0xD7, 0xF7)))
-_UNSURE = re.compile("[\x1c-\x1f\x85]|<\\|")
+#: What this language and the tokenizers do not both take for white space.
+_UNSURE = re.compile("[\x1c-\x1f\x85]")
 #: White space that is not one space or one newline between two words: cut by expression then.
 _UNEVEN = re.compile(r"[^\S \n]")
 _SPACED = re.compile(r" ?\S+|\s+(?!\S)|\s+")
@@ -117,11 +118,12 @@ class ChunkCache(dict):
 
     def encode(self, text: str) -> bytes:
         """The ids of a whole text, the same as the tokenizer's own."""
-        if _UNSURE.search(text):
-            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         if not self.keeps_space:
             return b"".join(map(self.__getitem__, text.replace("\n", " ").split(" ")))
-        if "  " in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n" or _UNEVEN.search(text):
+        uneven = _UNEVEN.search(text)
+        if "<|" in text or uneven and _UNSURE.search(text):
+            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        if uneven or "  " in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n":
             return b"".join(map(self.__getitem__, _SPACED.findall(text)))
         if self.spaced is None:
             self.spaced = ChunkCache(self.path, " ")
