@@ -104,3 +104,10 @@ def slots(answers: DataFrame) -> DataFrame:
     """answers with the gap to the next distance, percent rank and halves of the list."""
     w = Window.partitionBy("session_id").orderBy("distance", "connector_id")
     return answers.withColumn("gap", F.round(F.lead("distance").over(w) - F.col("distance"), 9)).withColumn("percent", F.round(F.percent_rank().over(w), 6)).withColumn("half", F.ntile(2).over(w)).withColumn("dense", F.dense_rank().over(Window.partitionBy("session_id").orderBy("distance")))
+
+
+def approximate_profile(components: DataFrame, lists: DataFrame) -> DataFrame:
+    """(n_components, n_lists, length_p50, length_p95) by sketches, for repositories too large for exact counts."""
+    sizes = lists.groupBy("component_id").agg(F.count("*").alias("n"))
+    q = sizes.agg(F.count("*").alias("n_lists"), F.percentile_approx("n", [0.5, 0.95], 1000).alias("q"))
+    return components.agg(F.approx_count_distinct("component_id", 0.02).alias("n_components")).crossJoin(F.broadcast(q)).select("n_components", "n_lists", F.col("q")[0].alias("length_p50"), F.col("q")[1].alias("length_p95"))

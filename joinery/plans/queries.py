@@ -8,6 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from joinery.functions.aggregates import kth_smallest, spearman_udaf
 from joinery.functions.storage import settled, shared_dir
 from joinery.model import Repository, check, flatten, graph
 from joinery.operators import baselines, importance, inheritance, interaction, lists, measures, scoring, topk
@@ -639,6 +640,37 @@ def _(spark, sf_dir):
     return measures.summary(QUERIES["spearman_variants"](spark, sf_dir), ["variant"])
 
 
+@query("spearman_udaf", _RHO.format(n="l1").replace("'l1' AS variant, ", ""), extra=_BASE10)
+def _(spark, sf_dir):
+    """The same correlation by a grouped vectorised aggregate."""
+    norm, aw, _ = _NORMS["l1"]
+    a = answers(spark, sf_dir).select("session_id", "connector_id", F.col("rank").alias("ra"))
+    b = topk.best(scored(spark, sf_dir, norm, aw), K).select("session_id", "connector_id", F.col("rank").alias("rb"))
+    both = a.join(b, ["session_id", "connector_id"], "full").select("session_id", F.coalesce("ra", F.lit(K + 1)).alias("ra"), F.coalesce("rb", F.lit(K + 1)).alias("rb"))
+    return both.groupBy("session_id").agg(spearman_udaf()("ra", "rb").alias("rho")).select("session_id", r6("rho"))
+
+
+@query("repo_profile_approximate")
+def _(spark, sf_dir):
+    i = ix(spark, sf_dir)
+    return measures.approximate_profile(i.repo.components, i.lists)
+
+
+@query("kth_distances", "SELECT session_id, distance AS third FROM top_all WHERE rank = 3")
+def _(spark, sf_dir):
+    return answers(spark, sf_dir).groupBy("session_id").agg(kth_smallest("distance", 3).alias("third"))
+
+
+@query("agreement_of_directories", "SELECT session_id, count(*) AS n FROM top_all JOIN orders ON o_orderkey = connector_id JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey WHERE rank <= 10 AND n_regionkey IN (0, 1) GROUP BY 1")
+def _(spark, sf_dir):
+    """Answers that come from either of two directories, as a union of intersections."""
+    i = ix(spark, sf_dir)
+    where = tables.directories(spark, sf_dir, i.repo.connectors)
+    a = answers(spark, sf_dir).select("session_id", "connector_id")
+    part = lambda d: a.join(where.where(F.col("directory") == d), "connector_id").select("session_id", "connector_id")
+    return a.intersect(part(0)).unionAll(a.exceptAll(a.exceptAll(part(1)))).groupBy("session_id").agg(F.count("*").alias("n"))
+
+
 @query("slot_overlap", " UNION ALL ".join(f"SELECT session_id, '{n}' AS variant, count(*) FILTER (a.rank <= 5 AND b.rank <= 5) AS first_half, count(*) FILTER (a.rank > 5 AND b.rank > 5) AS second_half FROM b10 a LEFT JOIN v_{n} b USING (session_id, connector_id) GROUP BY 1" for n in _VARIANTS), extra=_BASE10)
 def _(spark, sf_dir):
     out = None
