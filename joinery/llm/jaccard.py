@@ -8,7 +8,7 @@ reaches t + m, m being a tenth of n. How many signatures two sets share then bou
 candidates are left. Texts of one set are joined as one before all this.
 
 Candidates are verified exactly. In a few rounds each set is compared with one partner, the head of its posting lists
-in an order that changes by round, unless links have joined the two by then. After that only members of one posting
+by how widely its signatures are shared, with some chance in later rounds, unless links have joined the two by then. After that only members of one posting
 list that still lie apart are compared with each other. So a large group of near copies costs some stars, not its
 pairs, and no link between components is lost.
 """
@@ -27,10 +27,10 @@ from joinery.llm.common import U64, chunks, from_planes, lowered, mix, partition
 
 #: Frequent tokens are those in more than FREQUENT documents, or in more than total / MOST_FREQUENT ones if that is
 #: larger; so there are at most MOST_FREQUENT of them (8 bytes each), and that list alone is broadcast.
-FREQUENT, MOST_FREQUENT = 48, 1 << 20
+FREQUENT, MOST_FREQUENT = 8, 1 << 24
 PER_CLASS = 8
 #: Rounds of stars before all pairs that still lie apart.
-STARS = 4
+STARS = 3
 FLUSH = 1 << 20
 
 
@@ -121,13 +121,17 @@ def gathered(batches: Iterator[pa.RecordBatch], kinds: dict[str, str]) -> list[n
 
 
 def frequent_tokens(rows: DataFrame, least: int, n: int) -> np.ndarray:
-    """Sorted hashes of tokens in more than `least` documents."""
+    """Sorted hashes of tokens in more than `least` sets; equal sets that a task meets together count once."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out = Router(n, ["keys", "counts"])
+        out, seen = Router(n, ["keys", "counts"]), set()
         for _, s in token_sets(batches):
+            if len(s) < 2 or (alias := _alias(_digest(s))) in seen:
+                continue
+            seen.add(alias)
             if out.add(s):
                 yield from out.flush(count=True)
+                seen.clear()
         yield from out.flush(count=True)
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -267,13 +271,18 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
     # a set is named by the first half of its digest here; names that collide lead to every set they stand for
     named = classes.where("rep IS NOT NULL").select("alias", F.col("rep").alias("doc_id"))
     shared = settled(routed(rows.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, alias long, size int"), f"{folder}/shared")
-    postings = settled(shared.join(named, "alias").select("signature", "doc_id", "size"), f"{folder}/postings")
+    postings = shared.join(named, "alias").select("signature", "doc_id", "size")
+    # a set whose signatures are shared widely is likely the middle of its group: it goes first as a head
+    counts = postings.groupBy("signature").agg(F.count("*").alias("n"))
+    middle = postings.join(counts, "signature").groupBy("doc_id").agg(F.avg("n").alias("width"))
+    postings = settled(postings.join(middle, "doc_id"), f"{folder}/postings")
     release(spark)
     edges = tried = None
     found = spark.createDataFrame([], "node long, component long")
     for k in range(STARS):
         placed = _placed(postings, found)
-        head = F.min_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), F.xxhash64(F.lit(k), "doc_id"))
+        chance = F.pmod(F.xxhash64(F.lit(k), "doc_id"), F.lit(1000)) / 1000 if k else F.lit(1.0)
+        head = F.max_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), F.struct(F.col("width") * (0.3 + 0.7 * chance), "doc_id"))
         near = placed.join(placed.groupBy("signature").agg(head.alias("head")), "signature").select("head.*", F.col("doc_id").alias("b"), F.col("size").alias("sb"), "c").where((F.col("ca") != F.col("c")) & _alike())
         votes = near.groupBy("a", "b", "sa", "sb").count().where(2 * F.col("count") >= _needed())
         pairs = votes.groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
@@ -299,7 +308,7 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
 
 def _placed(postings: DataFrame, found: DataFrame) -> DataFrame:
     """Postings with the component that each set is in so far."""
-    return postings.join(found, postings["doc_id"] == found["node"], "left").select("signature", "doc_id", "size", F.coalesce("component", "doc_id").alias("c"))
+    return postings.join(found, postings["doc_id"] == found["node"], "left").select("signature", "doc_id", "size", "width", F.coalesce("component", "doc_id").alias("c"))
 
 
 def _alike():
