@@ -16,7 +16,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-CHUNK_BYTES = 1 << 21
+CHUNK_BYTES = 1 << 20
+#: Rows of an Arrow batch, where the session leaves Spark's default of 10,000: texts of a few KB and sets stay small.
+BATCH_ROWS = 1500
 U64 = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -42,6 +44,7 @@ def shared_dir(spark: SparkSession) -> str:
 
 def workspace(spark: SparkSession, name: str) -> str:
     """A fresh folder below the shared one; Hadoop removes it when the driver's JVM ends."""
+    small_batches(spark)
     path = f"{shared_dir(spark)}/joinery/{name}-{uuid.uuid4().hex}"
     jvm = spark.sparkContext._jvm
     at = jvm.org.apache.hadoop.fs.Path(path)
@@ -51,6 +54,12 @@ def workspace(spark: SparkSession, name: str) -> str:
     return path
 
 
+def small_batches(spark: SparkSession) -> None:
+    rows = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(rows) == "10000":
+        spark.conf.set(rows, BATCH_ROWS)
+
+
 def settled(df: DataFrame, path: str) -> DataFrame:
     """df written as Parquet and read again: its lineage ends at files that outlive any executor."""
     df.write.mode("overwrite").parquet(path)
@@ -92,6 +101,7 @@ def write_file(folder: str, name: str, parts: Iterator[bytes]) -> tuple[str, int
 
 def text_column(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(key, text) with null texts as empty ones; other columns of any name are left behind."""
+    small_batches(docs.sparkSession)
     return docs.select(docs[key].cast("long").alias("doc_id"), F.coalesce(docs[text].cast("string"), F.lit("")).alias("text"))
 
 

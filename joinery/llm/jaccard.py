@@ -31,7 +31,7 @@ FREQUENT, MOST_FREQUENT = 8, 1 << 24
 PER_CLASS = 8
 #: Rounds of stars before all pairs that still lie apart.
 STARS = 3
-FLUSH = 1 << 20
+FLUSH = 1 << 19
 
 
 def token_sets(batches: Iterator[pa.RecordBatch], n: int = 5) -> Iterator[tuple[int | None, np.ndarray]]:
