@@ -160,14 +160,15 @@ def replay(lists: dict[int, list[tuple[int, float]]], zero: list[tuple[int, floa
             n = names[turn % len(names)]
             turn += 1
             if n not in left:
+                value[n] = 1.0 if n in own and init == "zero" else value[n]
                 continue
         if order == "greedy":
             turn += 1
         g, w = rows[n][depth[n]]
         depth[n] += 1
         value[n] = w
-        if depth[n] == len(rows[n]) and n in own:
-            value[n] = 1.0 if init == "zero" else w
+        if order == "greedy" and depth[n] == len(rows[n]) and n in own and init == "zero":
+            value[n] = 1.0
         if g not in found:
             found[g] = points(g)
             if found[g] is not None:
