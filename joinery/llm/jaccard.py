@@ -7,8 +7,8 @@ class of c tokens survives the loss of c - 2 of them, so the prefix grows until
 reaches t + m, m being a tenth of n. How many signatures two sets share then bounds their overlap from above, and few
 candidates are left. Texts of one set are joined as one before all this.
 
-Candidates are verified exactly. In a few rounds each set is compared with one partner, the head of its posting lists
-by how widely its signatures are shared, with some chance in later rounds, unless links have joined the two by then. After that only members of one posting
+Candidates are verified exactly. In a few rounds each set is compared with a few partners, the likest heads of its long
+posting lists, drawn anew each round or out of the middle of a group, unless links have joined the two by then. After that only members of one posting
 list that still lie apart are compared with each other. So a large group of near copies costs some stars, not its
 pairs, and no link between components is lost.
 """
@@ -30,7 +30,7 @@ from joinery.llm.common import U64, chunks, from_planes, lowered, mix, partition
 FREQUENT, MOST_FREQUENT = 8, 1 << 24
 PER_CLASS = 8
 #: Rounds of stars before all pairs that still lie apart.
-STARS = 3
+STARS = 4
 FLUSH = 1 << 19
 
 
@@ -272,21 +272,32 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
     named = classes.where("rep IS NOT NULL").select("alias", F.col("rep").alias("doc_id"))
     shared = settled(routed(rows.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, alias long, size int"), f"{folder}/shared")
     postings = shared.join(named, "alias").select("signature", "doc_id", "size")
-    # a set whose signatures are shared widely is likely the middle of its group: it goes first as a head
     counts = postings.groupBy("signature").agg(F.count("*").alias("n"))
-    middle = postings.join(counts, "signature").groupBy("doc_id").agg(F.avg("n").alias("width"))
-    postings = settled(postings.join(middle, "doc_id"), f"{folder}/postings")
+    postings = settled(postings.join(counts, "signature"), f"{folder}/postings")
     release(spark)
+    wide = postings.where(F.col("n") > FREQUENT)
+    # a set whose signatures are shared by many is likely the middle of its group
+    wide = settled(wide.join(wide.groupBy("doc_id").agg(F.avg("n").alias("width")), "doc_id"), f"{folder}/wide")
+    own = settled(wide.groupBy("doc_id").agg(F.collect_list("signature").alias("own")), f"{folder}/own")  # a prefix's signatures at most
+
     edges = tried = None
     found = spark.createDataFrame([], "node long, component long")
     for k in range(STARS):
-        placed = _placed(postings, found)
-        chance = F.pmod(F.xxhash64(F.lit(k), "doc_id"), F.lit(1000)) / 1000 if k else F.lit(1.0)
-        head = F.max_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), F.struct(F.col("width") * (0.3 + 0.7 * chance), "doc_id"))
-        near = placed.join(placed.groupBy("signature").agg(head.alias("head")), "signature").select("head.*", F.col("doc_id").alias("b"), F.col("size").alias("sb"), "c").where((F.col("ca") != F.col("c")) & _alike())
-        votes = near.groupBy("a", "b", "sa", "sb").count().where(2 * F.col("count") >= _needed())
-        pairs = votes.groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        # every fourth signature gives each of its sets one partner, its head of this round
+        some = _placed(wide.where(F.pmod(F.xxhash64(F.lit(k), "signature"), F.lit(4)) == 0), found)
+        drawn = F.pmod(F.xxhash64(F.lit(k), "signature", "doc_id"), F.lit(1000)) / 1000
+        head = F.max_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), drawn if k % 2 == 0 else F.col("width") * (0.9 + 0.1 * drawn))
+        near = some.join(some.groupBy("signature").agg(head.alias("head")), "signature").select("head.*", F.col("doc_id").alias("b"), F.col("size").alias("sb"), "c").where((F.col("ca") != F.col("c")) & _alike())
+        near = near.select("a", "b", "sa", "sb").distinct()
+        near = near.join(own.select(F.col("doc_id").alias("a"), F.col("own").alias("x")), "a").join(own.select(F.col("doc_id").alias("b"), F.col("own").alias("y")), "b")
+        # the signatures counted here are the wide ones only, so half of what is needed will do; a miss costs a later look
+        votes = near.select("a", "b", F.size(F.array_intersect("x", "y")).alias("n"), _needed().alias("least")).where("2 * n >= least")
+        best = votes.groupBy("b").agg(F.slice(F.sort_array(F.collect_list(F.struct("n", "a")), False), 1, 3).alias("h")).select("b", F.explode("h").alias("h"))
+        pairs = best.select(F.least("h.a", "b").alias("a"), F.greatest("h.a", "b").alias("b")).distinct()
         pairs = settled(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), f"{folder}/pairs-{k}")
+        if pairs.isEmpty():
+            tried, edges = (pairs, pairs) if tried is None else (tried, edges)
+            break
         links = settled(verified(pairs, _sets_of(rows, pairs)), f"{folder}/links-{k}")
         tried, edges = (pairs, links) if tried is None else (tried.unionByName(pairs), edges.unionByName(links))
         release(spark)
@@ -308,7 +319,7 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
 
 def _placed(postings: DataFrame, found: DataFrame) -> DataFrame:
     """Postings with the component that each set is in so far."""
-    return postings.join(found, postings["doc_id"] == found["node"], "left").select("signature", "doc_id", "size", "width", F.coalesce("component", "doc_id").alias("c"))
+    return postings.join(found, postings["doc_id"] == found["node"], "left").withColumn("c", F.coalesce("component", "doc_id")).drop("node", "component", "n")
 
 
 def _alike():
