@@ -76,7 +76,8 @@ def ledger(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     bits = F.lit(0).cast("long")
     for name, fails in RULES:
         bits = bits.bitwiseOR(F.when(F.expr(fails), F.lit(BIT[name]).cast("long")).otherwise(F.lit(0).cast("long")))
-    return _measured(docs, text, key).withColumn("failed", bits)
+    # filters on the bits must stay above the measurements: pushed below, they would repeat them once for every use
+    return _measured(docs, text, key).withColumn("failed", F.when(F.monotonically_increasing_id() >= 0, bits))
 
 
 def mask(policy: str, without: str | None = None) -> int:
@@ -103,10 +104,8 @@ def ablation(entries: DataFrame, policy: str) -> DataFrame:
 def apply_rules(docs: DataFrame, policy: str = "v2", text: str = "text") -> DataFrame:
     """docs without the rows that the policy rejects, all columns kept; verdicts are made in the row itself.
 
-    A row travels as a struct, so columns of any names pass through. The filter also reads a column that Spark may not
-    compute twice; else it would be pushed below the measurements and repeat them once for every use.
+    A row travels as a struct, so columns of any names pass through.
     """
     rows = docs.select(F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"), docs[f"`{text}`"].alias("text"))
     entries = ledger(rows.select(F.struct("row").alias("carried"), "text"), "text", "carried")
-    judged = entries.select(F.col("doc_id.row").alias("row"), "failed", F.monotonically_increasing_id().alias("nth"))
-    return judged.where(kept("failed", policy) & (F.col("nth") >= 0)).select("row.*")
+    return entries.where(kept("failed", policy)).select("doc_id.row.*")
