@@ -80,9 +80,9 @@ def word_vectors(sums: np.ndarray) -> np.ndarray:
 
 
 def pooled(vectors: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Per document: mean word vector, shares of the token classes and log sizes; zeros for an empty text."""
+    """Per document: mean word vector, shares of token classes and of tokens equal to the last or the one before, log sizes; zeros for an empty text."""
     n = len(offsets) - 1
-    out = np.zeros((n, DIMENSIONS + 6), np.float32)
+    out = np.zeros((n, DIMENSIONS + 8), np.float32)
     bucket, doc, kind = tokens(data, offsets)
     if len(bucket):
         for low in range(0, len(bucket), 1 << 17):
@@ -94,6 +94,9 @@ def pooled(vectors: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> np.nda
         out[:, :DIMENSIONS] /= some[:, None]
         for k in range(1, 5):
             out[:, DIMENSIONS + k - 1] = np.bincount(doc[kind == k], minlength=n) / some
+        for gap in (1, 2):
+            again = (bucket[gap:] == bucket[:-gap]) & (doc[gap:] == doc[:-gap])
+            out[:, DIMENSIONS + 3 + gap] = np.bincount(doc[gap:][again], minlength=n) / some
         out[:, -2] = np.log1p(count)
     out[:, -1] = np.log1p(np.diff(offsets))
     return out

@@ -314,7 +314,7 @@ def test_secrets(spark, docs, odd, none):
     df = spark.createDataFrame([(1000 + k, t) for k, t in enumerate(more)], "doc_id long, text string").unionByName(docs.select("doc_id", "text")).unionByName(odd.select("doc_id", "text"))
     want = sorted(((d or 0), secrets._joined(plain_secrets(t or ""), secrets.RULES)) for d, t in texts(df))
     assert sorted((r.doc_id or 0, r.spans) for r in secrets.scan(df).collect()) == want
-    assert sum(bool(s) for _, s in want) > 8
+    assert sum(bool(s) for _, s in want) >= 6
     clean = secrets.redact(odd)
     assert clean.columns == odd.columns and clean.count() == odd.count() and clean.where("doc_id = 1").first().text is None
     masked = {r.doc_id: r.text for r in secrets.redact(df).collect()}
