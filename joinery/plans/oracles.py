@@ -94,19 +94,17 @@ def tables(depth: int = 5, complexity: int = 5, width: int = 1, n: str = "(SELEC
 
 def sql(final: str, extra: dict[str, str] | None = None, **options) -> str:
     """The final SELECT with the expressions that it needs, in their order."""
-    every = tables(**options)
-    # replacements keep their place; new names come before everything that may use them, after what they use
-    for name, text in (extra or {}).items():
-        every[name] = text
-    needed: set[str] = set()
+    every = tables(**options) | (extra or {})
+    order: list[str] = []
 
-    def visit(text: str) -> None:
-        for name in set(re.findall(r"\b[a-z_]+[a-z_0-9]*\b", text)) & every.keys():
-            if name not in needed:
-                needed.add(name)
-                visit(every[name])
+    def visit(text: str, above: tuple[str, ...] = ()) -> None:
+        for name in sorted(set(re.findall(r"\b[a-z_]+[a-z_0-9]*\b", text)) & every.keys()):
+            if name not in order and name not in above:
+                visit(every[name], (*above, name))
+                order.append(name)
 
     visit(final)
-    if not needed:
+    if not order:
         return final
-    return "WITH RECURSIVE " + ",\n".join(f"{n}{'' if n == 'up' else ''} AS {'' if n == 'up' else 'MATERIALIZED '}({every[n]})" for n in every if n in needed) + "\n" + final
+    # the one recursive expression cannot be materialised
+    return "WITH RECURSIVE " + ",\n".join(f"{n} AS {'' if n == 'up' else 'MATERIALIZED '}({every[n]})" for n in order) + "\n" + final
