@@ -146,16 +146,18 @@ def frequent_tokens(rows: DataFrame, least: int, n: int) -> np.ndarray:
     return np.sort(np.concatenate([np.frombuffer(r["keys"], "<u8") for r in got] or [np.zeros(0, "<u8")]))
 
 
-def signatures(tokens: np.ndarray, frequent: np.ndarray) -> np.ndarray:
-    """Signatures of a set's prefix; two sets with Jaccard similarity of 0.8 or more share max(1, smaller // 10)."""
+def signatures(tokens: np.ndarray, frequent: np.ndarray) -> tuple[np.ndarray, int, bool]:
+    """Signatures of a set's prefix (even: rare tokens, odd: pairs), its number of rare ones, whether it goes beyond them."""
     n = len(tokens)
     loss = n - -(-80 * n // 100) + max(1, n // 10) - 1
     at = np.searchsorted(frequent, tokens)
     often = (frequent[np.minimum(at, len(frequent) - 1)] == tokens) if len(frequent) else np.zeros(n, bool)
     rare = tokens[~often]
     if len(rare) > loss:
-        return rare[: loss + 1]
-    out, common = [rare], tokens[often]
+        single = np.unique(rare[: loss + 1] & ~U64(1))
+        return single, len(single), False
+    single, common = np.unique(rare & ~U64(1)), tokens[often]
+    out = [single]
     for band in {n.bit_length(), (5 * n // 4).bit_length()}:
         classes = max(1, (1 << band - 1) // PER_CLASS)
         kind = (mix(common ^ U64(0xA0761D6478BD642F)) % U64(classes)).astype(np.int64)
@@ -173,8 +175,8 @@ def signatures(tokens: np.ndarray, frequent: np.ndarray) -> np.ndarray:
             same = kind[gap:] == kind[:-gap]
             if not same.any():
                 break
-            out.append(mix(mix(picked[:-gap][same] + salt) * U64(0x9FB21C651E98DF25) + picked[gap:][same]))
-    return np.unique(np.concatenate(out))
+            out.append(mix(mix(picked[:-gap][same] + salt) * U64(0x9FB21C651E98DF25) + picked[gap:][same]) | U64(1))
+    return np.unique(np.concatenate(out)), len(single), True
 
 
 def components(edges: DataFrame, folder: str) -> DataFrame:
@@ -249,14 +251,15 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
             if alias in seen:
                 continue
             seen.add(alias)
-            keys = signatures(s, frequent.value)
-            if out.add(keys, np.full(len(keys), alias, "<i8"), np.full(len(keys), len(s), "<u4")):
+            keys, rare, beyond = signatures(s, frequent.value)
+            facts = len(s) << 32 | rare << 1 | beyond
+            if out.add(keys, np.full(len(keys), alias, "<i8"), np.full(len(keys), facts, "<i8")):
                 yield from out.flush()
                 seen.clear()
         yield from out.flush()
 
     def post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, ids, size = gathered(batches, {"keys": "<u8", "ids": "<i8", "sizes": "<u4"})
+        keys, ids, size = gathered(batches, {"keys": "<u8", "ids": "<i8", "sizes": "<i8"})
         order = np.lexsort((ids, keys))
         keys, ids, size = keys[order], ids[order], size[order]
         fresh = np.r_[True, (keys[1:] != keys[:-1]) | (ids[1:] != ids[:-1])] if len(keys) else np.zeros(0, bool)
@@ -266,12 +269,16 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
         keys, ids, size = keys[several], ids[several], size[several]
         for low in range(0, len(keys), 50_000):
             part = slice(low, low + 50_000)
-            yield pa.RecordBatch.from_arrays([pa.array(keys[part].view("<i8")), pa.array(ids[part]), pa.array(size[part].astype(np.int32))], names=["signature", "alias", "size"])
+            yield pa.RecordBatch.from_arrays([pa.array(keys[part].view("<i8")), pa.array(ids[part]), pa.array(size[part])], names=["signature", "alias", "facts"])
 
     # a set is named by the first half of its digest here; names that collide lead to every set they stand for
     named = classes.where("rep IS NOT NULL").select("alias", F.col("rep").alias("doc_id"))
-    shared = settled(routed(rows.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, alias long, size int"), f"{folder}/shared")
-    postings = shared.join(named, "alias").select("signature", "doc_id", "size")
+    shared = settled(routed(rows.mapInArrow(index, "part int, keys binary, ids binary, sizes binary"), n).mapInArrow(post, "signature long, alias long, facts long"), f"{folder}/shared")
+    # a rare token of the prefix that no other set has there leaves less room for overlap
+    met = shared.groupBy("alias", "facts").agg(F.sum(1 - F.col("signature").bitwiseAND(F.lit(1).cast("long"))).alias("met"))
+    size, rare, beyond = F.shiftright("facts", 32), F.shiftright("facts", 1).bitwiseAND(F.lit((1 << 31) - 1).cast("long")), F.col("facts").bitwiseAND(F.lit(1).cast("long")) == 1
+    known = met.join(named, "alias").select("alias", "doc_id", size.cast("int").alias("size"), (size - rare + F.col("met")).cast("int").alias("room"), beyond.alias("beyond"))
+    postings = shared.select("signature", "alias").join(known, "alias").select("signature", "doc_id", "size", "room", "beyond")
     counts = postings.groupBy("signature").agg(F.count("*").alias("n"))
     postings = settled(postings.join(counts, "signature"), f"{folder}/postings")
     release(spark)
@@ -286,8 +293,8 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
         # every fourth signature gives each of its sets one partner, its head of this round
         some = _placed(wide.where(F.pmod(F.xxhash64(F.lit(k), "signature"), F.lit(4)) == 0), found)
         drawn = F.pmod(F.xxhash64(F.lit(k), "signature", "doc_id"), F.lit(1000)) / 1000
-        head = F.max_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca")), drawn if k % 2 == 0 else F.col("width") * (0.9 + 0.1 * drawn))
-        near = some.join(some.groupBy("signature").agg(head.alias("head")), "signature").select("head.*", F.col("doc_id").alias("b"), F.col("size").alias("sb"), "c").where((F.col("ca") != F.col("c")) & _alike())
+        head = F.max_by(F.struct(F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("room").alias("ra"), F.col("beyond").alias("ea"), F.col("c").alias("ca")), drawn if k % 2 == 0 else F.col("width") * (0.9 + 0.1 * drawn))
+        near = some.join(some.groupBy("signature").agg(head.alias("head")), "signature").select("head.*", F.col("doc_id").alias("b"), F.col("size").alias("sb"), F.col("room").alias("rb"), F.col("beyond").alias("eb"), "c").where((F.col("ca") != F.col("c")) & _alike())
         near = near.select("a", "b", "sa", "sb").distinct()
         near = near.join(own.select(F.col("doc_id").alias("a"), F.col("own").alias("x")), "a").join(own.select(F.col("doc_id").alias("b"), F.col("own").alias("y")), "b")
         # the signatures counted here are the wide ones only, so half of what is needed will do; a miss costs a later look
@@ -307,8 +314,8 @@ def _joined(spark: SparkSession, rows: DataFrame, classes: DataFrame, folder: st
     placed = _placed(postings, found)
     largest = placed.groupBy("signature", "c").count().groupBy("signature").agg(F.max_by("c", F.struct("count", "c")).alias("main"), F.count("*").alias("n")).where("n > 1").select("signature", "main")
     left = settled(placed.join(largest, "signature"), f"{folder}/apart")
-    x = left.where("c <> main").select("signature", F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("c").alias("ca"))
-    y = left.select("signature", F.col("doc_id").alias("b"), F.col("size").alias("sb"), F.col("c").alias("cb"), (F.col("c") == F.col("main")).alias("in_main"))
+    x = left.where("c <> main").select("signature", F.col("doc_id").alias("a"), F.col("size").alias("sa"), F.col("room").alias("ra"), F.col("beyond").alias("ea"), F.col("c").alias("ca"))
+    y = left.select("signature", F.col("doc_id").alias("b"), F.col("size").alias("sb"), F.col("room").alias("rb"), F.col("beyond").alias("eb"), F.col("c").alias("cb"), (F.col("c") == F.col("main")).alias("in_main"))
     met = x.join(y, "signature").where((F.col("ca") != F.col("cb")) & (F.col("in_main") | (F.col("a") < F.col("b"))) & _alike())
     both = met.groupBy(F.least("a", "b").alias("p"), F.greatest("a", "b").alias("q"), F.least("sa", "sb").alias("sa"), F.greatest("sa", "sb").alias("sb")).count().where(F.col("count") >= _needed())
     rest = settled(both.select(F.col("p").alias("a"), F.col("q").alias("b")).join(tried, ["a", "b"], "left_anti"), f"{folder}/pairs-rest")
@@ -323,7 +330,12 @@ def _placed(postings: DataFrame, found: DataFrame) -> DataFrame:
 
 
 def _alike():
-    return F.expr("100 * least(sa, sb) >= 80 * greatest(sa, sb)")
+    """Whether two sets may link by their sizes and by the rare tokens that either lacks.
+
+    A rare token that a set alone indexes is missing from every set whose prefix goes beyond the rare ones, since that
+    one indexes all of its own.
+    """
+    return F.expr("100 * least(sa, sb) >= 80 * greatest(sa, sb) AND (NOT eb OR 180 * ra >= 80 * (sa + sb)) AND (NOT ea OR 180 * rb >= 80 * (sa + sb))")
 
 
 def _needed():
