@@ -4,7 +4,7 @@ Items are the indexed documents, and every passage of every training text is a q
 item's score against itself, so one threshold means the same share of any item. Items lie in blocks; the sum of a
 passage's block maxima bounds all scores in a block, and only blocks whose bound reaches the threshold are opened,
 where the WAND pivot decides which items to score in full. Retrieved pairs are verified by the overlap of the item's
-question and answer with the passage.
+question and answer with the passage, in runs of three words, or of the whole part where it has fewer.
 """
 
 from __future__ import annotations
@@ -20,9 +20,11 @@ from joinery.llm.common import chunks, kept_rows, lowered, pieces, shingles, tex
 
 K1, B = 1.2, 0.75
 BLOCK_ITEMS = 8
+#: Words of the runs that questions and answers are compared by; shorter ones are compared as one run.
+GRAM = 3
 #: Index parts of at most so many items are broadcast; a larger benchmark is run through part by part.
 PART_ITEMS = 4_000
-#: Least BM25 score as a share of the item's own, least shares of the question's and of the answer's word triples.
+#: Least BM25 score as a share of the item's own, least shares of the question's and of the answer's word runs.
 SHARES = (0.6, 0.7, 0.5)
 #: Anything but ASCII letters, digits and bytes beyond ASCII parts words here, so punctuation never hides a match.
 _GAP = np.ones(256, bool)
@@ -47,8 +49,8 @@ class Index:
     impacts: np.ndarray
     block_max: np.ndarray  # terms x blocks
     longest: int  # words
-    question: list[np.ndarray]
-    answer: list[np.ndarray]
+    question: list[tuple[int, np.ndarray]]  # words of a run, hashes of the runs
+    answer: list[tuple[int, np.ndarray]]
 
 
 def build(texts: list[tuple[int, str]]) -> Index:
@@ -81,15 +83,23 @@ def build(texts: list[tuple[int, str]]) -> Index:
         tail = text[last + 1 :].encode() if last >= 0 else b""
         n = len(words_of(np.frombuffer(tail, np.uint8), np.array([0, len(tail)]))[0]) if tail else 0
         n = n if 0 < n < len(w) else max(1, len(w) // 4)
-        question.append(_grams(w[: len(w) - n] if len(w) > n else w))
-        answer.append(_grams(w[len(w) - n :]))
+        asked, told = w[: len(w) - n] if len(w) > n else w, w[len(w) - n :]
+        if max(len(asked), len(told)) < GRAM:
+            asked = told = w  # one or two words on either side say too little apart
+        question.append(_part(asked))
+        answer.append(_part(told))
     return Index(np.array([texts[k][0] for k in kept], np.int64), terms, np.searchsorted(term, np.arange(len(terms) + 1)), item, impact, block_max, int(length.max()) if len(kept) else 0, question, answer)
 
 
-def _grams(words: np.ndarray, n: int = 3) -> np.ndarray:
+def _grams(words: np.ndarray, n: int) -> np.ndarray:
     return np.unique(shingles(words, np.zeros(len(words), np.int64), n)[0])
 
 
+def _part(words: np.ndarray) -> tuple[int, np.ndarray]:
+    n = min(GRAM, len(words))
+    return n, _grams(words, n)
+
+
 def wand(index: Index, query: np.ndarray, blocks: np.ndarray, threshold: float) -> list[tuple[int, float]]:
     """(item, score) of all items in the given blocks whose score reaches the threshold; query: term numbers, once each.
 
@@ -190,8 +200,9 @@ def verified(index: Index, ids: list, data: np.ndarray, offsets: np.ndarray, sha
     words, doc = words_of(data, offsets)
     best: dict[tuple[int, int], tuple[float, float, float]] = {}
     for d, item, score, a, b in retrieve(index, words, doc, len(ids), shares[0]):
-        grams = _grams(words[a:b])
-        question, answer = (float(np.isin(x[item], grams).mean()) for x in (index.question, index.answer))
+        parts = index.question[item], index.answer[item]
+        grams = {n: _grams(words[a:b], n) for n in {n for n, _ in parts}}
+        question, answer = (float(np.isin(own, grams[n]).mean()) for n, own in parts)
         if question >= shares[1] and answer >= shares[2]:
             best[d, item] = max(best.get((d, item), (0.0, 0.0, 0.0)), (score, question, answer))
     return best
@@ -201,9 +212,10 @@ def matches(docs: DataFrame, items: DataFrame, shares: tuple[float, float, float
     """One row for each document and item that it holds: doc_id, item_id, score, question_overlap, answer_overlap.
 
     Every passage of every text queries all items. A pair is a match if the passage's BM25 score reaches the threshold
-    (a share of the item's own) and the passage has enough of the question's and of the answer's word triples. Of
-    several passages the best score is kept. Null and empty texts and items match nothing, repeated rows each give
-    their rows, and an empty benchmark gives none.
+    (a share of the item's own) and the passage has enough of the question's and of the answer's runs of three words; a
+    part of one or two words is one run, and an item whose parts are both so short is compared as a whole. Of several
+    passages the best score is kept. Null and empty texts and items match nothing, repeated rows each give their rows,
+    and an empty benchmark gives none.
     """
     rows, out = text_column(docs, text, key), None
     for part in parts_of(items, item_text, item_key):

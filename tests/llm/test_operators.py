@@ -283,6 +283,27 @@ def test_decontamination(spark, docs, sf, none, odd):
     assert decontaminate.clean(odd, items).count() == odd.count() and decontaminate.clean(odd, items).columns == odd.columns
 
 
+def test_decontamination_of_short_parts(spark):
+    """Verbatim copies, and copies without the question or the answer, of items whose parts have one word or more."""
+    r = random.Random(8)
+    parts = [([f"q{i}x{j}" for j in range(q)], [f"a{i}x{j}" for j in range(a)]) for i, (q, a) in enumerate((q, a) for q in (1, 2, 3, 9) for a in (1, 2, 3, 9))]
+    items = [(i, f"{' '.join(q)}? {' '.join(a)}.") for i, (q, a) in enumerate(parts)] + [(90, "Solo"), (91, "uno dos"), (92, "one two three four five six")]
+    fill = lambda: [f"f{r.randrange(900)}" for _ in range(30)]
+    runs = [(i, q + a) for i, (q, a) in enumerate(parts)] + [(i, t.lower().split()) for i, t in items[len(parts) :]]
+    rows = [(k, " ".join(fill() + w + fill())) for k, w in enumerate([w for _, w in runs] + [w for part in zip(*parts, strict=True) for w in part] + [["dos", "f1", "uno"]])]
+    want = set()
+    for d, t in rows:
+        have = t.split()
+        for i, w in runs:
+            if any(have[k : k + len(w)] == w for k in range(len(have))):
+                want.add((d, i))
+    assert len(want) == len(runs)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    listed = spark.createDataFrame(items, "item_id long, text string")
+    assert {(x.doc_id, x.item_id) for x in decontaminate.matches(df, listed).collect()} == want
+    assert {x.doc_id for x in decontaminate.clean(df, listed).collect()} == {d for d, _ in rows} - {d for d, _ in want}
+
+
 def test_wand_finds_what_scoring_everything_finds():
     r = random.Random(3)
     pool = [f"w{k}" for k in range(60)]
