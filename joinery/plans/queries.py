@@ -909,14 +909,25 @@ def _(spark, sf_dir):
     return live.drain(live.canvases(picked), _name("canvases"), "update").groupBy("session_id").agg(F.max("n_selected").alias("n_selected"))
 
 
-@query("stream_completions", "SELECT session_id, rank, connector_id, distance FROM top_all WHERE rank <= 3", extra={"sel": "SELECT DISTINCT user_id AS session_id, (37 * user_id + (props->>'k')::BIGINT) % (SELECT count(*) FROM comp) AS component_id FROM events WHERE user_id < 20"})
-def _(spark, sf_dir):
-    """Completions of live selections, answered per micro-batch and written under the batch's number."""
+def _completions(spark: SparkSession, sf_dir: str, which: str = "true") -> DataFrame:
+    """Completions of live selections, answered per micro-batch from all that a session has picked so far."""
     i = ix(spark, sf_dir)
-    picked = live.picks(_stream(spark, sf_dir), i.repo.components.count()).where("session_id < 20")
+    picked = live.picks(_stream(spark, sf_dir), i.repo.components.count()).where(which)
     folder = f"{shared_dir(spark)}/joinery/{_name('completions')}"
     live.completions(picked, lambda batch: baselines.exhaustive(batch, i.inlined, 3), f"{folder}/out", f"{folder}/state")
-    return spark.read.parquet(f"{folder}/out").select("session_id", "rank", "connector_id", "distance")
+    return live.latest(spark, f"{folder}/out").select("session_id", "rank", "connector_id", "distance")
+
+
+@query("stream_completions", "SELECT session_id, rank, connector_id, distance FROM top_all WHERE rank <= 3", extra={"sel": "SELECT DISTINCT user_id AS session_id, (37 * user_id + (props->>'k')::BIGINT) % (SELECT count(*) FROM comp) AS component_id FROM events WHERE user_id < 20"})
+def _(spark, sf_dir):
+    """The live completions of the first twenty users."""
+    return _completions(spark, sf_dir, "session_id < 20")
+
+
+@query("stream_completions_all", "SELECT session_id, rank, connector_id, distance FROM top_all WHERE rank <= 3", extra={"sel": "SELECT DISTINCT user_id AS session_id, (37 * user_id + (props->>'k')::BIGINT) % (SELECT count(*) FROM comp) AS component_id FROM events"})
+def _(spark, sf_dir):
+    """The live completions of every user."""
+    return _completions(spark, sf_dir)
 
 
 def entry(spark: SparkSession, sf_dir: str = "/root/testdata/sf0.001") -> DataFrame:

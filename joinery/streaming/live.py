@@ -58,14 +58,29 @@ def drain(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str
 
 
 def completions(stream: DataFrame, complete: Callable[[DataFrame], DataFrame], path: str, checkpoint: str) -> None:
-    """Answers each micro-batch of picks and writes it under its batch number, so a repeated batch replaces itself."""
+    """Answers each micro-batch's sessions from all that they have picked so far; latest() reads the answers.
+
+    Picks and answers are written under the batch number, so a repeated batch replaces itself, and a batch reads only
+    the picks up to its own number.
+    """
 
     def answer(batch: DataFrame, number: int) -> None:
-        complete(batch.select("session_id", "component_id").distinct()).write.mode("overwrite").parquet(f"{path}/batch={number}")
+        spark, fresh = batch.sparkSession, batch.select("session_id", "component_id").distinct()
+        fresh.write.mode("overwrite").parquet(f"{path}/picks/batch={number}")
+        picked = spark.read.schema(f"{fresh._jdf.schema().toDDL()}, batch long").parquet(f"{path}/picks").where(F.col("batch") <= number)
+        touched = picked.where(F.col("batch") == number).select("session_id").distinct()
+        grown = picked.join(touched, "session_id", "left_semi").select("session_id", "component_id").distinct()
+        complete(grown).write.mode("overwrite").parquet(f"{path}/answers/batch={number}")
 
     stream.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
 
 
+def latest(spark: SparkSession, path: str) -> DataFrame:
+    """The answer to each session's whole selection: that of the last batch with a pick of it."""
+    last = spark.read.parquet(f"{path}/picks").groupBy("session_id").agg(F.max("batch").alias("batch"))
+    return spark.read.parquet(f"{path}/answers").join(last, ["session_id", "batch"]).drop("batch")
+
+
 def canvases(stream: DataFrame) -> DataFrame:
     """(session_id, n_selected): distinct components on each session's canvas, kept in state across micro-batches."""
     import pandas as pd

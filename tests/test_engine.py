@@ -1,6 +1,7 @@
 """The completion engine: worked examples, proofs as properties, edge cases, plans."""
 
 import math
+import pathlib
 import random
 
 import pytest
@@ -8,7 +9,7 @@ from pyspark.sql import functions as F
 
 from joinery.model import Repository, check, flatten
 from joinery.operators import baselines, importance, inheritance, interaction, lists, measures, scoring, topk
-from joinery.plans import sqlapi, workloads
+from joinery.plans import queries, sqlapi, workloads
 from joinery.plans.index import build, index
 from joinery.sources import formats, tables
 from joinery.streaming import live
@@ -333,6 +334,35 @@ def test_streams(spark, sf, tmp_path):
     assert joined.count() >= picks.count()
 
 
+def test_completions_of_sessions_over_several_files(spark, sf, tmp_path):
+    raw = spark.read.parquet(f"{sf}/events.parquet")
+    sel = live.picks(live.events(raw), 200).select("session_id", "component_id").distinct()
+    raw.repartition(3, "event_id").write.parquet(str(tmp_path / "in"))
+    assert len(list((tmp_path / "in").glob("*.parquet"))) == 3
+    folder, seen = str(tmp_path / "out"), []
+
+    def complete(batch):
+        seen.append(batch.count())
+        return batch.groupBy("session_id").agg(F.sort_array(F.collect_list("component_id")).alias("whole"))
+
+    live.completions(live.picks(live.source(spark, str(tmp_path / "in"), raw.schema), 200), complete, folder, str(tmp_path / "state"))
+    want = {r.session_id: r.whole for r in complete(sel).collect()}
+    got = [(r.session_id, r.whole) for r in live.latest(spark, folder).collect()]
+    assert len(seen) == 4 and len(got) == len(want) and dict(got) == want
+
+
+def test_stream_completions_over_several_files(spark, sf, tmp_path):
+    """The same answers, whether the events are one file or three."""
+    for f in pathlib.Path(sf).glob("*.parquet"):
+        if f.stem != "events":
+            (tmp_path / f.name).symlink_to(f)
+    spark.read.parquet(f"{sf}/events.parquet").repartition(3, "event_id").write.parquet(str(tmp_path / "events.parquet"))
+    for name in ("stream_completions", "stream_completions_all"):
+        one, three = ({tuple(r) for r in queries.QUERIES[name](spark, d).collect()} for d in (sf, str(tmp_path)))
+        assert one == three and len(three) == len({r[:2] for r in three})
+    assert {r[0] for r in three} == {r.user_id for r in spark.read.parquet(f"{sf}/events.parquet").select("user_id").collect()}
+
+
 def test_as_of(spark):
     e = spark.createDataFrame([(1, 7, 5), (2, 7, 1), (3, 8, 9)], "event_id long, u long, t long")
     s = spark.createDataFrame([(7, 2, 1.5), (7, 5, 2.5), (7, 6, 3.5)], "u long, since long, v double")
