@@ -183,20 +183,38 @@ def replay(lists: dict[int, list[tuple[int, float]]], zero: list[tuple[int, floa
 def replay_sessions(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, scored: DataFrame, k: int = 3, limit0: int = 2_000, **options) -> DataFrame:
     """(session_id, step, list_id, position, connector_id, coordinate, cutoff2) of every access, session by session.
 
-    For inspection: a session's lists and the first limit0 entries of the importance list go to one task.
+    A session's lists and a prefix of the importance list go to one task. The prefix starts with limit0 entries and
+    doubles for the sessions that came to its end, until they halt or it is the whole list.
     """
-    own = scoring.candidates(selections, inlined).select("session_id", F.col("component_id").alias("list_id"), "rank", "connector_id", F.col("penalty").alias("w"))
-    zero = importance_list.where(F.col("rank0") <= limit0).crossJoin(F.broadcast(selections.select("session_id").distinct())).select("session_id", F.lit(0).cast("long").alias("list_id"), F.col("rank0").alias("rank"), "connector_id", F.col("p0").alias("w"))
-    rows = own.select("session_id", (F.col("list_id") + 1).alias("list_id"), "rank", "connector_id", "w").unionByName(zero)
-    rows = rows.join(scored.select("session_id", "connector_id", "distance"), ["session_id", "connector_id"], "left")
-
-    def run(group: pd.DataFrame) -> pd.DataFrame:
-        group = group.sort_values(["list_id", "rank"])
-        every = {n: list(zip(x.connector_id, x.w, strict=True)) for n, x in group.groupby("list_id")}
-        d = {g: x * x for g, x in zip(group.connector_id, group.distance, strict=True) if x == x}
-        got = replay({n: x for n, x in every.items() if n}, every.get(0, []), d.get, sorted(n for n in every if n), k, **options)
-        out = pd.DataFrame(got["trace"], columns=["step", "list_id", "position", "connector_id", "coordinate", "cutoff2"])
-        out.insert(0, "session_id", group.session_id.iloc[0])
-        return out
-
-    return rows.groupBy("session_id").applyInPandas(run, "session_id long, step long, list_id long, position long, connector_id long, coordinate double, cutoff2 double")
+    columns = "session_id long, step long, list_id long, position long, connector_id long, coordinate double, cutoff2 double"
+    pending = settled(selections, "selections")
+    total, upto, out = importance_list.agg(F.max("rank0")).first()[0] or 0, limit0, None
+    while True:
+        own = scoring.candidates(pending, inlined).select("session_id", F.col("component_id").alias("list_id"), "rank", "connector_id", F.col("penalty").alias("w"))
+        zero = importance_list.where(F.col("rank0") <= upto).crossJoin(F.broadcast(pending.select("session_id").distinct())).select("session_id", F.lit(0).cast("long").alias("list_id"), F.col("rank0").alias("rank"), "connector_id", F.col("p0").alias("w"))
+        rows = own.select("session_id", (F.col("list_id") + 1).alias("list_id"), "rank", "connector_id", "w").unionByName(zero)
+        rows = rows.join(scored.select("session_id", "connector_id", "distance"), ["session_id", "connector_id"], "left")
+
+        whole = upto >= total
+
+        def run(group: pd.DataFrame) -> pd.DataFrame:
+            group = group.sort_values(["list_id", "rank"])
+            every = {n: list(zip(x.connector_id, x.w, strict=True)) for n, x in group.groupby("list_id")}
+            d = {g: x * x for g, x in zip(group.connector_id, group.distance, strict=True) if x == x}
+            got = replay({n: x for n, x in every.items() if n}, every.get(0, []), d.get, sorted(n for n in every if n), k, **options)
+            # at the end of a prefix, the session might have read on: one row without a step asks for more
+            trace = got["trace"] if whole or got["depths"][0] < len(every.get(0, [])) else [(None,) * 6]
+            out = pd.DataFrame(trace, columns=["step", "list_id", "position", "connector_id", "coordinate", "cutoff2"])
+            out.insert(0, "session_id", group.session_id.iloc[0])
+            return out
+
+        traced = rows.groupBy("session_id").applyInPandas(run, columns)
+        if not whole:
+            traced = settled(traced, "traced")
+        out = traced.where("step IS NOT NULL") if out is None else out.unionByName(traced.where("step IS NOT NULL"))
+        if whole:
+            return out
+        pending = settled(pending.join(traced.where("step IS NULL"), "session_id", "left_semi"), "selections")
+        if pending.isEmpty():
+            return out
+        upto *= 2

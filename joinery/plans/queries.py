@@ -543,9 +543,9 @@ def _(spark, sf_dir):
 
 @query("access_trace")
 def _(spark, sf_dir):
+    """Every access of every session, to its halt or the end of the importance list."""
     i = ix(spark, sf_dir)
-    picked = anchored(spark, sf_dir).where("session_id < 5")
-    return topk.replay_sessions(picked, i.inlined, i.importance_list, scored(spark, sf_dir).where("session_id < 5"))
+    return topk.replay_sessions(anchored(spark, sf_dir), i.inlined, i.importance_list, scored(spark, sf_dir))
 
 
 @query("optimal_cost_small")

@@ -238,6 +238,22 @@ def test_constructed_instances():
         assert best <= run["accesses"] <= 3 * max(run["depths"].values())
 
 
+def test_traces_beyond_the_first_prefix(spark, small):
+    """A session reads on past a short prefix of the importance list, to its halt or the list's end."""
+    total = small.importance_list.count()
+    sel = workloads.uniform(spark, 200, 12, 2)
+    scored = scoring.score(scoring.points(sel, small.inlined))
+    for options in ({}, {"granularity": "round"}, {"order": "greedy"}):
+        got, want = ({tuple(r) for r in topk.replay_sessions(sel, small.inlined, small.importance_list, scored, 3, limit0, **options).collect()} for limit0 in (5, total))
+        depth = {s: max(r[3] for r in want if r[0] == s and r[2] == 0) for s in range(12)}
+        assert got == want and max(depth.values()) > 10
+
+
+def test_access_trace_has_every_session(spark, sf):
+    rows = queries.QUERIES["access_trace"](spark, sf).groupBy("session_id").agg(F.count("*").alias("n"), F.max("step").alias("last")).collect()
+    assert {r.session_id for r in rows} == set(range(50)) and all(r.n == r.last for r in rows)
+
+
 def test_monotone_only_over_all_axes(spark, small):
     scored = scoring.score(scoring.points(workloads.uniform(spark, 200, 6, 3), small.inlined))
     assert all(r.n == 0 for r in scoring.dominance(scored).collect())
