@@ -253,16 +253,25 @@ def _(spark, sf_dir):
     return importance.fixpoint(i.repo, i.parents, i.base, connector_parents=i.connector_parents)
 
 
+def _grid(spark: SparkSession, sf_dir: str, k: int, w: tuple[float, float, float]) -> DataFrame:
+    i = ix(spark, sf_dir)
+    return importance.grid(i.repo, i.parents, i.base, [w], 5, connector_parents=i.connector_parents).where("kind <> 'universal'").select(F.lit(k).alias("setting_id"), "kind", "id", F.round("imp", 9).alias("imp"))
+
+
 SETTINGS = [EQUAL, (0.5, 0.25, 0.25), (0.25, 0.5, 0.25), (0.25, 0.25, 0.5), (0.0, 0.0, 1.0)]
 for _k, _w in enumerate(SETTINGS):
 
     @query(f"importance_grid_{_k}", f"SELECT {_k} AS setting_id, kind, id, round(imp, 9) AS imp FROM (SELECT *, row_number() OVER (PARTITION BY kind ORDER BY round(imp, 9) DESC, id) AS n FROM imp_5 WHERE kind <> 'universal') WHERE n <= 20", weights=_w, rounds=5)
     def _(spark, sf_dir, k=_k, w=_w):
-        i = ix(spark, sf_dir)
-        rows = importance.grid(i.repo, i.parents, i.base, [w], 5, connector_parents=i.connector_parents).where("kind <> 'universal'").select(F.lit(k).alias("setting_id"), "kind", "id", F.round("imp", 9).alias("imp"))
+        rows = _grid(spark, sf_dir, k, w)
         first = rows.where("kind = 'component'").orderBy(F.desc("imp"), "id").limit(20)
         return first.unionByName(rows.where("kind = 'connector'").orderBy(F.desc("imp"), "id").limit(20))
 
+    @query(f"importance_grid_{_k}_all", f"SELECT {_k} AS setting_id, kind, id, round(imp, 9) AS imp FROM imp_5 WHERE kind <> 'universal'", weights=_w, rounds=5)
+    def _(spark, sf_dir, k=_k, w=_w):
+        """Every component and connector of the setting."""
+        return _grid(spark, sf_dir, k, w)
+
 
 for _name, _b in (("importance_base_zipf", "zipf"), ("importance_base_usage", "usage"), ("importance_base_rating", "rating")):
 

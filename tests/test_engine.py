@@ -254,6 +254,12 @@ def test_access_trace_has_every_session(spark, sf):
     assert {r.session_id for r in rows} == set(range(50)) and all(r.n == r.last for r in rows)
 
 
+def test_weights_grid_has_every_node(spark, sf, small):
+    n = small.repo.components.count() + small.repo.connectors.count()
+    for k in range(len(queries.SETTINGS)):
+        assert queries.QUERIES[f"importance_grid_{k}_all"](spark, sf).select("kind", "id").distinct().count() == n
+
+
 def test_monotone_only_over_all_axes(spark, small):
     scored = scoring.score(scoring.points(workloads.uniform(spark, 200, 6, 3), small.inlined))
     assert all(r.n == 0 for r in scoring.dominance(scored).collect())
