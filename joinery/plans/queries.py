@@ -328,9 +328,8 @@ def _(spark, sf_dir):
 
 @query("penalty_lists_seeded")
 def _(spark, sf_dir):
-    """Ties of stand-ins by a seeded hash, on the lattice where ties occur."""
-    i = ix(spark, sf_dir, kind="b", flat_importance=True, coarse=True)
-    return lists.stand_ins(i.repo.members, i.closure, "seeded", 7)
+    """Ties of stand-ins by a seeded hash, on the whole lattice, where ties occur."""
+    return lists.stand_ins(repository(spark, sf_dir, "b").members, _facets(spark, sf_dir), "seeded", 7)
 
 
 @query("importance_list", "SELECT rank0 AS rank, connector_id, p0 FROM ilist")
@@ -501,7 +500,7 @@ def _(spark, sf_dir):
 
 @query("topk_facets")
 def _(spark, sf_dir):
-    """Selections of parts on the lattice, answered by connectors on all its levels."""
+    """Selections of types, brands and pairs on the coarse lattice, answered by its connectors, all of equal importance."""
     i = ix(spark, sf_dir, kind="b", flat_importance=True, coarse=True)
     n = i.repo.components.count()
     picked = workloads.uniform(spark, n, SESSIONS, 3).withColumn("component_id", F.col("component_id") + 1)

@@ -260,6 +260,25 @@ def test_weights_grid_has_every_node(spark, sf, small):
         assert queries.QUERIES[f"importance_grid_{k}_all"](spark, sf).select("kind", "id").distinct().count() == n
 
 
+def test_seeded_lists_cover_the_whole_lattice(spark, sf):
+    """The same lists and penalties as by brute force over the pins of all levels, parts among them."""
+    repo = tables.map_b(spark, sf)
+    pins, members = {}, {}
+    for r in repo.items.collect():
+        pins.setdefault(r.component_id, set()).add(r.attribute)
+    for r in repo.members.collect():
+        members.setdefault(r.component_id, []).append(r.connector_id)
+    want = {}
+    for c, own in pins.items():
+        for g in members:
+            if pins[g] <= own:
+                for x in members[g]:
+                    want[c, x] = min(want.get((c, x), 1.0), 1 - len(pins[g]) / len(own))
+    got = queries.QUERIES["penalty_lists_seeded"](spark, sf).collect()
+    assert {(r.component_id, r.connector_id): round(r.penalty, 9) for r in got} == {k: round(v, 9) for k, v in want.items()} and len(got) == len(want)
+    assert max(len(pins[r.component_id]) for r in got) == 4
+
+
 def test_monotone_only_over_all_axes(spark, small):
     scored = scoring.score(scoring.points(workloads.uniform(spark, 200, 6, 3), small.inlined))
     assert all(r.n == 0 for r in scoring.dominance(scored).collect())
