@@ -9,7 +9,7 @@ question and answer with the passage, in runs of three words, or of the whole pa
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -48,16 +48,44 @@ class Index:
     items: np.ndarray
     impacts: np.ndarray
     block_max: np.ndarray  # terms x blocks
-    longest: int  # words
+    longest: int  # words of the whole corpus's longest item
     question: list[tuple[int, np.ndarray]]  # words of a run, hashes of the runs
     answer: list[tuple[int, np.ndarray]]
 
 
-def build(texts: list[tuple[int, str]]) -> Index:
-    """The index of (item id, text); items without words are left out."""
+@dataclass
+class Corpus:
+    """Statistics of all items with words, whichever part they are in."""
+
+    terms: np.ndarray  # sorted term hashes
+    df: np.ndarray
+    n: int
+    total: int  # words
+    longest: int
+
+
+def corpus(parts: Iterable[list[tuple[int, str]]]) -> Corpus:
+    out = Corpus(np.zeros(0, np.uint64), np.zeros(0, np.int64), 0, 0, 0)
+    for texts in parts:
+        words, doc = _words(texts)
+        term, at = np.unique(words, return_inverse=True)
+        df = np.bincount(np.unique(at.astype(np.int64) << 32 | doc) >> 32, minlength=len(term))
+        size = np.bincount(doc, minlength=len(texts))
+        terms, at = np.unique(np.concatenate([out.terms, term]), return_inverse=True)
+        df = np.bincount(at, np.concatenate([out.df, df]), len(terms)).astype(np.int64)
+        out = Corpus(terms, df, out.n + int((size > 0).sum()), out.total + len(words), max(out.longest, int(size.max(initial=0))))
+    return out
+
+
+def _words(texts: list[tuple[int, str]]) -> tuple[np.ndarray, np.ndarray]:
     raw = [t.encode() for _, t in texts]
-    data = np.frombuffer(b"".join(raw), np.uint8)
-    words, doc = words_of(data, np.cumsum([0, *map(len, raw)]))
+    return words_of(np.frombuffer(b"".join(raw), np.uint8), np.cumsum([0, *map(len, raw)]))
+
+
+def build(texts: list[tuple[int, str]], whole: Corpus | None = None) -> Index:
+    """The index of (item id, text), a part of the whole corpus or all of it; items without words are left out."""
+    whole = whole or corpus([texts])
+    words, doc = _words(texts)
     size = np.bincount(doc, minlength=len(texts))
     kept = np.flatnonzero(size)
     words_by = np.split(words, np.cumsum(size)[:-1]) if len(texts) else []
@@ -66,10 +94,10 @@ def build(texts: list[tuple[int, str]]) -> Index:
     terms, term = np.unique(words, return_inverse=True)
     pairs, tf = np.unique(term.astype(np.int64) << 32 | number[doc], return_counts=True)
     term, item = pairs >> 32, pairs & 0xFFFFFFFF
-    df = np.bincount(term, minlength=len(terms))
-    idf = np.log1p((len(kept) - df + 0.5) / (df + 0.5))
+    df = whole.df[np.searchsorted(whole.terms, terms)]
+    idf = np.log1p((whole.n - df + 0.5) / (df + 0.5))
     length = size[kept]
-    norm = K1 * (1 - B + B * length / max(length.mean(), 1)) if len(kept) else length
+    norm = K1 * (1 - B + B * length / max(whole.total / whole.n, 1)) if len(kept) else length
     impact = idf[term] * tf * (K1 + 1) / (tf + norm[item])
     own = np.bincount(item, impact, minlength=len(kept))
     impact = impact / own[item]
@@ -88,7 +116,7 @@ def build(texts: list[tuple[int, str]]) -> Index:
             asked = told = w  # one or two words on either side say too little apart
         question.append(_part(asked))
         answer.append(_part(told))
-    return Index(np.array([texts[k][0] for k in kept], np.int64), terms, np.searchsorted(term, np.arange(len(terms) + 1)), item, impact, block_max, int(length.max()) if len(kept) else 0, question, answer)
+    return Index(np.array([texts[k][0] for k in kept], np.int64), terms, np.searchsorted(term, np.arange(len(terms) + 1)), item, impact, block_max, whole.longest if len(kept) else 0, question, answer)
 
 
 def _grams(words: np.ndarray, n: int) -> np.ndarray:
@@ -218,8 +246,9 @@ def matches(docs: DataFrame, items: DataFrame, shares: tuple[float, float, float
     and an empty benchmark gives none.
     """
     rows, out = text_column(docs, text, key), None
+    whole = corpus(parts_of(items, item_text, item_key))
     for part in parts_of(items, item_text, item_key):
-        index = docs.sparkSession.sparkContext.broadcast(build(part))  # PART_ITEMS items at most
+        index = docs.sparkSession.sparkContext.broadcast(build(part, whole))  # PART_ITEMS items at most
 
         def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
             for ids, data, offsets in chunks(batches):
@@ -234,8 +263,9 @@ def matches(docs: DataFrame, items: DataFrame, shares: tuple[float, float, float
 
 def clean(docs: DataFrame, items: DataFrame, shares: tuple[float, float, float] = SHARES, text: str = "text", item_text: str = "text", item_key: str = "item_id") -> DataFrame:
     """docs without the documents that hold an item. Each row is judged where it lies; all columns stay."""
+    whole = corpus(parts_of(items, item_text, item_key))
     for part in parts_of(items, item_text, item_key):
-        index = docs.sparkSession.sparkContext.broadcast(build(part))
+        index = docs.sparkSession.sparkContext.broadcast(build(part, whole))
 
         def keep(ids: list, data: np.ndarray, offsets: np.ndarray, index=index) -> np.ndarray:
             out = np.ones(len(ids), bool)

@@ -304,6 +304,16 @@ def test_decontamination_of_short_parts(spark):
     assert {x.doc_id for x in decontaminate.clean(df, listed).collect()} == {d for d, _ in rows} - {d for d, _ in want}
 
 
+def test_decontamination_by_parts_of_the_benchmark(spark, docs, sf, monkeypatch):
+    """Scores and matches do not depend on how items fall into parts."""
+    items = spark.read.parquet(f"{sf}/benchmark.parquet")
+    found = lambda: sorted((r.doc_id, r.item_id, round(r.score, 9)) for r in decontaminate.matches(docs, items, (0.3, 0.3, 0.3)).collect())
+    whole, left = found(), sorted(r.doc_id for r in decontaminate.clean(docs, items).collect())
+    monkeypatch.setattr(decontaminate, "PART_ITEMS", 7)
+    assert whole and found() == whole
+    assert sorted(r.doc_id for r in decontaminate.clean(docs, items).collect()) == left
+
+
 def test_wand_finds_what_scoring_everything_finds():
     r = random.Random(3)
     pool = [f"w{k}" for k in range(60)]
