@@ -7,12 +7,14 @@ memory depends on the chunk and on the longest single text, never on the table.
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,11 +34,13 @@ _BYTE = np.random.default_rng(20240229).integers(1, 1 << 63, 256).astype(U64)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own on a single machine where it is unset."""
     sc = spark.sparkContext
-    root = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
+    root = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not root:
-        root = sc.getCheckpointDir() or "file://" + tempfile.mkdtemp(prefix="joinery-")
+        if not re.fullmatch(r"local(\[[^-]*\])?", sc.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        root = "file://" + tempfile.mkdtemp(prefix="joinery-")
     if not sc.getCheckpointDir():
         sc.setCheckpointDir(root)
     return root.rstrip("/")
@@ -84,7 +88,10 @@ def open_fs(uri: str):
 
 
 def write_file(folder: str, name: str, parts: Iterator[bytes]) -> tuple[str, int]:
-    """Writes under a name of its own, then renames: a retried task replaces the file, readers see whole ones only."""
+    """Writes under a name of its own, then renames: a retried task replaces the file, readers see whole ones only.
+
+    Where a store refuses to rename over a file, the older one, of equal content, is deleted first.
+    """
     fs, root = open_fs(folder)
     fs.create_dir(root, recursive=True)
     temporary, size = f"{root}/_{uuid.uuid4().hex}", 0
@@ -92,17 +99,34 @@ def write_file(folder: str, name: str, parts: Iterator[bytes]) -> tuple[str, int
         for part in parts:
             out.write(part)
             size += len(part)
-    fs.move(temporary, f"{root}/{name}")
+    try:
+        fs.move(temporary, f"{root}/{name}")
+    except OSError:
+        fs.delete_file(f"{root}/{name}")
+        fs.move(temporary, f"{root}/{name}")
     return f"{folder}/{name}", size
 
 
 # ---------------------------------------------------------------- texts in chunks
 
 
+def numbered(docs: DataFrame) -> DataFrame:
+    """docs with its columns named _0, _1, ... by place, so that no names clash, not even in case alone."""
+    return docs.toDF(*(f"_{k}" for k in range(len(docs.columns))))
+
+
+def place(docs: DataFrame, name: str) -> str:
+    """The name in numbered(docs) of a column: the first spelled so, or else the first that differs by case only."""
+    for names, wanted in ((docs.columns, name), ([c.lower() for c in docs.columns], name.lower())):
+        if wanted in names:
+            return f"_{names.index(wanted)}"
+    raise ValueError(f"no column {name} among {docs.columns}")
+
+
 def text_column(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(key, text) with null texts as empty ones; other columns of any name are left behind."""
     small_batches(docs.sparkSession)
-    return docs.select(docs[key].cast("long").alias("doc_id"), F.coalesce(docs[text].cast("string"), F.lit("")).alias("text"))
+    return numbered(docs).select(F.col(place(docs, key)).cast("long").alias("doc_id"), F.coalesce(F.col(place(docs, text)).cast("string"), F.lit("")).alias("text"))
 
 
 def chunks(batches: Iterator[pa.RecordBatch], limit: int = CHUNK_BYTES) -> Iterator[tuple[list, np.ndarray, np.ndarray]]:
@@ -208,14 +232,32 @@ def shingles(words: np.ndarray, doc: np.ndarray, n: int = 5) -> tuple[np.ndarray
 # ---------------------------------------------------------------- numbers in byte planes
 
 
-def to_planes(x: np.ndarray) -> bytes:
-    """Numbers with equal bytes put together: high bytes of sorted hashes or small ids then cost Spark's compression next to nothing."""
-    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), x.itemsize).T).tobytes() if len(x) else b""
+def to_planes(x: np.ndarray, width: int | None = None) -> bytes:
+    """Numbers with equal bytes put together: high bytes of sorted hashes or small ids then cost Spark's compression next to nothing.
+
+    With a width, their lowest bytes alone.
+    """
+    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), x.itemsize).T[:width]).tobytes() if len(x) else b""
 
 
-def from_planes(blob: bytes, kind) -> np.ndarray:
+def from_planes(blob: bytes, kind, width: int | None = None) -> np.ndarray:
     kind = np.dtype(kind)
-    return np.ascontiguousarray(np.frombuffer(blob, np.uint8).reshape(kind.itemsize, -1).T).view(kind).ravel() if blob else np.zeros(0, kind)
+    if not blob:
+        return np.zeros(0, kind)
+    planes = np.frombuffer(blob, np.uint8).reshape(width or kind.itemsize, -1)
+    out = np.zeros((planes.shape[1], kind.itemsize), np.uint8)
+    out[:, : len(planes)] = planes.T
+    return out.view(kind).ravel()
+
+
+def owner(keys: np.ndarray, n: int) -> np.ndarray:
+    """The partition, of n, that owns a hash."""
+    return ((keys >> U64(32)) * U64(n) >> U64(32)).astype(np.int64)
+
+
+def routed(rows: DataFrame, n: int) -> DataFrame:
+    """rows in the partitions that their column `part` names."""
+    return rows.repartitionById(n, "part")
 
 
 def batches_of(columns: dict[str, list], schema: pa.Schema) -> pa.RecordBatch:
@@ -225,19 +267,31 @@ def batches_of(columns: dict[str, list], schema: pa.Schema) -> pa.RecordBatch:
 # ---------------------------------------------------------------- whole rows
 
 
-def with_rest(docs: DataFrame, text: str) -> DataFrame:
-    """(_rest, _text): all columns of a row as a struct, so that none of their names clash, and its text."""
-    return docs.select(F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("_rest"), docs[f"`{text}`"].cast("string").alias("_text"))
+def as_struct(docs: DataFrame, text: str) -> tuple[DataFrame, int]:
+    """(rows, number): each row as a struct of its columns by place, its text as a string, and the text's place."""
+    rows, own = numbered(docs), place(docs, text)
+    rows = rows.withColumn(own, F.col(own).cast("string"))
+    return rows.select(F.struct(*rows.columns).alias("_row")), int(own[1:])
+
+
+def from_struct(rows: DataFrame, names: list[str], column: str = "_row") -> DataFrame:
+    """The columns that as_struct() put away, under their names again."""
+    return rows.select(*(F.col(f"{column}._{k}").alias(c) for k, c in enumerate(names)))
+
+
+def texts_of(batch: pa.RecordBatch, own: int) -> pa.RecordBatch:
+    """(doc_id, text) of a batch of structs, with the rows' numbers for ids."""
+    return pa.RecordBatch.from_arrays([pa.array(np.arange(batch.num_rows)), pc.struct_field(batch.column("_row"), [own])], names=["doc_id", "text"])
 
 
 def kept_rows(docs: DataFrame, text: str, keep) -> DataFrame:
     """The rows for which keep(numbers, bytes, offsets) holds, each judged by its text in the task that reads it."""
+    small_batches(docs.sparkSession)
+    rows, own = as_struct(docs, text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            one = pa.RecordBatch.from_arrays([pa.array(np.arange(batch.num_rows)), batch.column(batch.schema.get_field_index("_text"))], names=["doc_id", "text"])
-            flags = [np.zeros(0, bool), *(keep(ids, data, offsets) for ids, data, offsets in chunks(iter([one])))]
-            yield batch.filter(pa.array(np.concatenate(flags))).select(["_rest"])
+            flags = [np.zeros(0, bool), *(keep(ids, data, offsets) for ids, data, offsets in chunks(iter([texts_of(batch, own)])))]
+            yield batch.filter(pa.array(np.concatenate(flags)))
 
-    rows = with_rest(docs, text)
-    return rows.mapInArrow(run, rows.select("_rest").schema).select("_rest.*")
+    return from_struct(rows.mapInArrow(run, rows.schema), docs.columns)

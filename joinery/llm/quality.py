@@ -9,6 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from joinery.llm.common import as_struct, from_struct, numbered, place
+
 #: Rules in the order of their bits: (name, measurement it reads, fails when).
 RULES: list[tuple[str, str]] = [
     ("few_words", "n_words < 10"),
@@ -34,8 +36,7 @@ def _count_of(text: Column, characters: str) -> Column:
 
 
 def _measured(docs: DataFrame, text: str, key: str) -> DataFrame:
-    t = F.coalesce(docs[text].cast("string"), F.lit(""))
-    rows = docs.select(docs[key].alias("doc_id"), t.alias("text"))
+    rows = numbered(docs).select(F.col(place(docs, key)).alias("doc_id"), F.coalesce(F.col(place(docs, text)).cast("string"), F.lit("")).alias("text"))
     flat = F.translate("text", SPACES[1:], " " * (len(SPACES) - 1))
     lines = F.filter(F.split("text", "\n", -1), lambda x: F.length(F.translate(x, SPACES, "")) > 0)
     rows = rows.select(
@@ -106,6 +107,6 @@ def apply_rules(docs: DataFrame, policy: str = "v2", text: str = "text") -> Data
 
     A row travels as a struct, so columns of any names pass through.
     """
-    rows = docs.select(F.struct(*(docs[f"`{c}`"] for c in docs.columns)).alias("row"), docs[f"`{text}`"].alias("text"))
-    entries = ledger(rows.select(F.struct("row").alias("carried"), "text"), "text", "carried")
-    return entries.where(kept("failed", policy)).select("doc_id.row.*")
+    rows, own = as_struct(docs, text)
+    entries = ledger(rows.select("_row", F.col(f"_row._{own}").alias("text")), "text", "_row")
+    return from_struct(entries.where(kept("failed", policy)), docs.columns, "doc_id")

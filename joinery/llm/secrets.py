@@ -17,10 +17,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from joinery.llm.common import chunks, lowered, text_column
+from joinery.llm.common import as_struct, chunks, from_struct, lowered, text_column, texts_of
 
 
 @dataclass(frozen=True)
@@ -192,12 +193,11 @@ def redact(docs: DataFrame, rules: list[Rule] = RULES, text: str = "text") -> Da
     rules = list(rules)
     run = scanner(rules)
 
+    rows, own = as_struct(docs, text)
+
     def mask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = batch.schema.get_field_index("_text")
-            column = batch.column(at)
-            one = pa.RecordBatch.from_arrays([pa.array(range(batch.num_rows), pa.int64()), column], names=["doc_id", "text"])
-            out = []
+            one, out = texts_of(batch, own), []
             for _, texts, spans in run(iter([one])):
                 for t, s in zip(texts, spans, strict=True):
                     parts, done = [], 0
@@ -207,10 +207,9 @@ def redact(docs: DataFrame, rules: list[Rule] = RULES, text: str = "text") -> Da
                             parts += [t[done:a], f"[{rules[n].kind}]"]
                         stop = done = max(stop, b)
                     out.append("".join([*parts, t[done:]]))
-            valid = column.is_valid().to_pylist()
-            yield batch.set_column(at, "_text", pa.array([o if v else None for o, v in zip(out, valid, strict=True)], column.type))
+            valid, row = one.column("text").is_valid().to_pylist(), batch.column("_row")
+            columns = [pc.struct_field(row, [k]) for k in range(row.type.num_fields)]
+            columns[own] = pa.array([o if v else None for o, v in zip(out, valid, strict=True)], columns[own].type)
+            yield pa.RecordBatch.from_arrays([pa.StructArray.from_arrays(columns, fields=[row.type.field(k) for k in range(row.type.num_fields)])], names=["_row"])
 
-    # columns may clash in name once case is ignored, so they travel as a struct
-    rows = docs.select(F.struct(*(docs[f"`{c}`"] for c in docs.columns if c != text)).alias("_rest"), docs[text].cast("string").alias("_text"))
-    done = rows.mapInArrow(mask, rows.schema)
-    return done.select(*(F.col("_text").alias(text) if c == text else F.col(f"_rest.`{c}`").alias(c) for c in docs.columns))
+    return from_struct(rows.mapInArrow(mask, rows.schema), docs.columns)
