@@ -7,6 +7,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from joinery.functions.storage import settled
+
 # Schemas of the repository's tables.
 COMPONENTS = "component_id long, name string, category long, level int, parent_id long"
 INTERFACE = "component_id long, direction string, relation string, attribute string"
@@ -34,15 +36,18 @@ def graph(repo: Repository, parents: DataFrame, connector_parents: DataFrame) ->
     return nodes, edges
 
 
-def flatten(members: DataFrame, nested: DataFrame, max_depth: int = 20) -> DataFrame:
+def flatten(members: DataFrame, nested: DataFrame) -> DataFrame:
     """Atomic members of connectors that import connectors: nested (connector_id, imported_id) is followed to its end.
 
-    Reach doubles each round, so a depth of d takes log2(d) joins.
+    Reach doubles each round until a round finds nothing new, so a depth of d takes about log2(d) rounds, each written to the
+    shared folder. A connector that imports itself by way of others has the members of all of them.
     """
-    reach, depth = nested.select("connector_id", "imported_id").distinct(), 1
-    while depth < max_depth:
+    reach = settled(nested.select("connector_id", "imported_id").distinct(), "imports")
+    n, before = reach.count(), 0
+    while n > before:
         step = reach.alias("x").join(reach.alias("y"), F.col("x.imported_id") == F.col("y.connector_id")).select(F.col("x.connector_id"), F.col("y.imported_id"))
-        reach, depth = reach.union(step).distinct(), depth * 2
+        reach = settled(reach.unionByName(step).distinct(), "imports")
+        n, before = reach.count(), n
     own = members.select("connector_id", "component_id")
     via = reach.join(own.withColumnRenamed("connector_id", "imported_id"), "imported_id").select("connector_id", "component_id")
     return own.unionByName(via).distinct()

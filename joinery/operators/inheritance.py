@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from joinery.functions.storage import settled
 
 
 def extract(components: DataFrame, interface: str = "interface") -> DataFrame:
@@ -38,13 +38,22 @@ def syntactic(items: DataFrame, include_self: bool = True) -> DataFrame:
     return pairs if include_self else pairs.where("special_id <> general_id")
 
 
-def from_parents(parents: DataFrame, nodes: DataFrame, max_depth: int = 20) -> DataFrame:
-    """(special_id, general_id, hops) of all ancestors and of each node itself, by doubling the reach of paths."""
-    closure = parents.select(F.col("child_id").alias("special_id"), F.col("parent_id").alias("general_id"), F.lit(1).alias("hops")).distinct()
-    reach = 1
-    while reach < max_depth:
+def from_parents(parents: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(special_id, general_id, hops) of all ancestors and of each node itself, by doubling the reach of paths.
+
+    Ends with the round that finds no new pair, so a depth of d takes about log2(d) rounds, each written to the shared folder. Edges
+    that lead back to where they start raise a ValueError.
+    """
+    closure = settled(parents.select(F.col("child_id").alias("special_id"), F.col("parent_id").alias("general_id"), F.lit(1).alias("hops")).distinct(), "ancestors")
+    n = closure.count()
+    while n:
+        if not closure.where("special_id = general_id").isEmpty():
+            raise ValueError("a component inherits from itself by way of others")
         step = closure.alias("x").join(closure.alias("y"), F.col("x.general_id") == F.col("y.special_id")).select(F.col("x.special_id"), F.col("y.general_id"), (F.col("x.hops") + F.col("y.hops")).alias("hops"))
-        closure, reach = closure.unionByName(step).groupBy("special_id", "general_id").agg(F.min("hops").alias("hops")), reach * 2
+        closure = settled(closure.unionByName(step).groupBy("special_id", "general_id").agg(F.min("hops").alias("hops")), "ancestors")
+        n, before = closure.count(), n
+        if n == before:
+            break
     return closure.unionByName(nodes.select(F.col("component_id").alias("special_id"), F.col("component_id").alias("general_id"), F.lit(0).alias("hops")))
 
 
@@ -71,9 +80,9 @@ def direct(closure: DataFrame, special: str = "special_id", general: str = "gene
     return strict.join(two, ["s", "g"], "left_anti").select(F.col("s").alias("child_id"), F.col("g").alias("parent_id"))
 
 
-def external(edges: DataFrame, nodes: DataFrame, max_depth: int = 20) -> DataFrame:
+def external(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     """Closure of inheritance edges from outside (child_id, parent_id), whatever relation they stand for."""
-    return from_parents(edges, nodes, max_depth)
+    return from_parents(edges, nodes)
 
 
 def interface_gap(closure: DataFrame, items: DataFrame) -> DataFrame:
@@ -92,16 +101,20 @@ def given(edges: DataFrame) -> DataFrame:
 def connectors(members: DataFrame, closure: DataFrame, injective: bool = False, include_self: bool = True) -> DataFrame:
     """(special_id, general_id) of connectors: each member of the general one has an heir among the special one's members.
 
-    Division by counting: members of the special connector lead through the closure to members of the general one,
-    and all of those must be reached. With injective=True the heirs must differ, which a matching per pair decides.
+    A general connector is looked for by the one of its members that the fewest connectors reach, so a member that most
+    connectors share meets nobody; all its members are then checked against what the special connector reaches, in the joined
+    row. With injective=True the heirs must differ, which a matching per pair decides.
     """
-    m = members.select("connector_id", "component_id")
-    sizes = m.groupBy("connector_id").agg(F.count("*").alias("size"))
-    reach = m.join(closure.select("special_id", "general_id"), m["component_id"] == F.col("special_id")).select(F.col("connector_id").alias("s"), F.col("component_id").alias("heir"), F.col("general_id").alias("component_id"))
-    met = reach.join(m.withColumnRenamed("connector_id", "g"), "component_id")
+    m = members.select("connector_id", "component_id").distinct()
+    up = closure.select("special_id", "general_id")
+    reach = m.join(up, m["component_id"] == up["special_id"]).select(F.col("connector_id").alias("s"), "general_id").distinct()
+    df = reach.groupBy("general_id").agg(F.count("*").alias("df"))
+    general = m.join(df, m["component_id"] == df["general_id"], "left").groupBy(F.col("connector_id").alias("g")).agg(F.min_by("component_id", F.struct(F.coalesce("df", F.lit(0)), "component_id")).alias("probe"), F.collect_set("component_id").alias("wanted"))
+    have = reach.groupBy("s").agg(F.collect_set("general_id").alias("have"))
+    met = reach.join(general, reach["general_id"] == general["probe"]).select("s", "g", "wanted")
     if not include_self:
         met = met.where("s <> g")
-    pairs = met.groupBy("s", "g").agg(F.countDistinct("component_id").alias("n")).join(sizes.withColumnRenamed("connector_id", "g"), "g").where("n = size").select(F.col("s").alias("special_id"), F.col("g").alias("general_id"))
+    pairs = met.join(have, "s").where(F.size(F.array_except("wanted", "have")) == 0).select(F.col("s").alias("special_id"), F.col("g").alias("general_id"))
     if not injective:
         return pairs
 
@@ -121,7 +134,9 @@ def connectors(members: DataFrame, closure: DataFrame, injective: bool = False,
         good = all(place(m, set()) for m in options)
         return group[["s", "g"]].head(1).rename(columns={"s": "special_id", "g": "general_id"}) if good else pd.DataFrame({"special_id": pd.Series(dtype="int64"), "general_id": pd.Series(dtype="int64")})
 
-    kept = met.join(pairs, (F.col("s") == F.col("special_id")) & (F.col("g") == F.col("general_id"))).select("s", "g", "component_id", "heir").distinct()
+    wanted = pairs.select(F.col("special_id").alias("s"), F.col("general_id").alias("g")).join(m.select(F.col("connector_id").alias("g"), "component_id"), "g")
+    heirs = m.select(F.col("connector_id").alias("s"), F.col("component_id").alias("heir")).join(up, F.col("heir") == up["special_id"]).select("s", "heir", F.col("general_id").alias("component_id"))
+    kept = wanted.join(heirs, ["s", "component_id"]).select("s", "g", "component_id", "heir").distinct()
     return kept.groupBy("s", "g").applyInPandas(match, "special_id long, general_id long")
 
 

@@ -25,9 +25,12 @@ def stand_ins(members: DataFrame, closure: DataFrame, tie: str = "min_id", seed:
 
 def penalty(members: DataFrame, closure: DataFrame, tie: str = "min_id", seed: int = 0) -> DataFrame:
     """Penalty lists: rank within a component by (penalty, connector), and the block of ranks that a prefix is read by."""
-    rows = stand_ins(members, closure, tie, seed)
-    rank = F.row_number().over(Window.partitionBy("component_id").orderBy("penalty", "connector_id")).cast("long")
-    return rows.withColumn("rank", rank).withColumn("rank_block", block_of(F.col("rank")))
+    return _ranked(stand_ins(members, closure, tie, seed))
+
+
+def _ranked(rows: DataFrame) -> DataFrame:
+    # a component that most connectors reach has its list dealt to many tasks
+    return global_rank(rows, ["penalty", "connector_id"], keys=["component_id"]).withColumn("rank_block", block_of(F.col("rank")))
 
 
 def block_of(rank: Column) -> Column:
@@ -46,8 +49,7 @@ def importance(imp: DataFrame, axis: str = "minmax") -> DataFrame:
         points = g.crossJoin(F.broadcast(ends)).select("connector_id", F.round(p0, DIGITS).alias("p0"))
     else:
         raise ValueError(axis)
-    # half a million value buckets; ties of one value are ranked by id within theirs
-    return global_rank(points, F.floor(F.col("p0") * (1 << 19)), [F.col("p0"), F.col("connector_id")], "rank0")
+    return global_rank(points, ["p0", "connector_id"], "rank0")
 
 
 def inline(lists: DataFrame, members: DataFrame, importance_list: DataFrame) -> DataFrame:
@@ -61,16 +63,25 @@ def definitions(members: DataFrame, importance_list: DataFrame) -> DataFrame:
     return members.groupBy("connector_id").agg(F.sort_array(F.collect_set("component_id")).alias("members")).join(importance_list, "connector_id")
 
 
-def write(inlined: DataFrame, path: str, files: int | None = None) -> None:
-    """Parquet by rank block, sorted by component and rank, so that a prefix of a component's list is a few row groups."""
-    n = files or int(inlined.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+def write(inlined: DataFrame, path: str, files: int | None = None) -> DataFrame:
+    """Parquet by rank block, sorted by component and rank, so that a prefix of a component's list is a few row groups; read again."""
+    spark = inlined.sparkSession
+    n = files or int(spark.conf.get("spark.sql.shuffle.partitions"))
     inlined.repartitionByRange(n, "rank_block", "component_id").sortWithinPartitions("rank_block", "component_id", "rank").write.partitionBy("rank_block").mode("overwrite").parquet(path)
+    return spark.read.schema(inlined.schema).parquet(path)
 
 
-def prefix(lists: DataFrame, ids: DataFrame | None, upto_rank: int) -> DataFrame:
-    """Rows of the given components' lists (component_id) with a rank of at most upto_rank."""
+def prefix(lists: DataFrame, ids: DataFrame | list[int] | None, upto_rank: int) -> DataFrame:
+    """Rows with a rank of at most upto_rank, of the given components' lists: (component_id), or their ids where they are few.
+
+    Blocks beyond the prefix are not listed, and the conditions, ids that are named among them, reach the scan's row groups.
+    """
     rows = lists.where((F.col("rank_block") <= max(0, upto_rank.bit_length() - 6)) & (F.col("rank") <= upto_rank))
-    return rows if ids is None else rows.join(ids.select("component_id").distinct(), "component_id", "left_semi")
+    if ids is None:
+        return rows
+    if isinstance(ids, list):
+        return rows.where(F.col("component_id").isin(ids))
+    return rows.join(ids.select("component_id").distinct(), "component_id", "left_semi")
 
 
 def lengths(lists: DataFrame) -> DataFrame:
@@ -83,6 +94,4 @@ def append(old: DataFrame, members: DataFrame, closure: DataFrame) -> DataFrame:
     touched = fresh.select("component_id").distinct()
     rows = old.select("component_id", "connector_id", "penalty", "stand_in")
     again = rows.join(touched, "component_id", "left_semi").unionByName(fresh)
-    rank = F.row_number().over(Window.partitionBy("component_id").orderBy("penalty", "connector_id")).cast("long")
-    again = again.withColumn("rank", rank).withColumn("rank_block", block_of(F.col("rank")))
-    return old.select("component_id", "connector_id", "penalty", "stand_in", "rank", "rank_block").join(touched, "component_id", "left_anti").unionByName(again)
+    return old.select("component_id", "connector_id", "penalty", "stand_in", "rank", "rank_block").join(touched, "component_id", "left_anti").unionByName(_ranked(again))

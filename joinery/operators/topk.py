@@ -28,12 +28,12 @@ def best(scored: DataFrame, k: int | str = 10, by: str = "distance") -> DataFram
     return scored.withColumn("rank", rank).where(F.col("rank") <= (F.col(k) if isinstance(k, str) else k))
 
 
-def cutoffs(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, upto: int, weights=scoring.AxisWeights()) -> DataFrame:
+def cutoffs(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, upto: int, weights=scoring.AxisWeights(), ids: list[int] | None = None) -> DataFrame:
     """(session_id, r, cutoff2): squared cut-off of each round up to the longest penalty list or `upto`.
 
     A list that has ended counts 1 (times its weight), which is what is left after subtracting those still read.
     """
-    rows = scoring.candidates(selections, li.prefix(inlined, selections, upto))
+    rows = scoring.candidates(selections, li.prefix(inlined, ids, upto))
     w, p = F.col("weight"), F.col("penalty")
     at = rows.groupBy("session_id", F.col("rank").alias("r")).agg(F.sum(w * w * p * p).alias("s"), F.sum(w * w).alias("l2"))
     first = importance_list.where(F.col("rank0") <= upto).select(F.col("rank0").alias("r"), "p0")
@@ -63,43 +63,56 @@ def halting(scored: DataFrame, cut: DataFrame, k: int, tie_policy: str = "strict
     return caps.join(nth, "session_id", "left").select("session_id", F.least("cap", F.coalesce("kth", "cap")).alias("halt_round"), "cap")
 
 
-def refined(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, definitions: DataFrame, closure: DataFrame, k: int = 10, weights=scoring.AxisWeights(), tie_policy: str = "strict", first_block: int = 63) -> tuple[DataFrame, DataFrame]:
+#: Selected components of so few requests are named in the plan, so that scans skip what other components' lists hold.
+NAMED = 200
+
+
+def refined(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, definitions: DataFrame, closure: DataFrame, k: int = 10, weights=scoring.AxisWeights(), tie_policy: str = "strict", first_block: int = 63, lengths: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """(answers, runs): the K nearest connectors of each session and its halting round, reading list prefixes only.
 
     Prefixes double until every session halts within what has been read; only unfinished sessions read on. A
-    connector met in one list is scored from its own members and the selected components' ancestors.
+    connector met in one list is scored from its own members and the selected components' ancestors. Each round is one
+    plan and one table of answers and runs. lengths: (component_id, length), kept beside the lists.
     """
-    pending = settled(selections.dropDuplicates(["session_id", "component_id"]), "selections")
-    upto, answers, runs = first_block, None, None
+    lengths = li.lengths(inlined) if lengths is None else lengths
+    pending = selections.select("session_id", "component_id", scoring.weight(selections).alias("weight")).dropDuplicates(["session_id", "component_id"])
+    named = pending.select("component_id").distinct().limit(NAMED + 1).collect()
+    ids = sorted(r[0] for r in named) if len(named) <= NAMED else None
+    only = lambda df, column: df if ids is None else df.where(F.col(column).isin(ids))
+    upto, answers, runs, first = first_block, None, None, True
     while True:
-        rows = scoring.candidates(pending, li.prefix(inlined, pending, upto))
+        rows = scoring.candidates(pending, li.prefix(inlined, ids, upto))
         via_lists = rows.groupBy("session_id", "connector_id").agg(F.min("rank").alias("best_rank"), F.first("members").alias("members"), F.first("p0").alias("p0"), F.first("rank0").alias("rank0"))
-        above = pending.select("session_id", "component_id", scoring.weight(pending).alias("weight")).join(closure.select(F.col("special_id").alias("component_id"), "general_id", "penalty"), "component_id")
+        above = pending.join(only(closure, "special_id").select(F.col("special_id").alias("component_id"), "general_id", "penalty"), "component_id")
         # connectors early in the importance list that are linked from further down in the penalty lists
         early = definitions.where(F.col("rank0") <= upto).select("connector_id", "members", "p0", "rank0")
-        linked = early.select("*", F.explode("members").alias("general_id")).join(above, "general_id").select("session_id", "connector_id", F.lit(1 << 40).cast("long").alias("best_rank"), "members", "p0", "rank0").dropDuplicates(["session_id", "connector_id"])
+        linked = early.select("*", F.explode("members").alias("general_id")).join(above, "general_id").select("session_id", "connector_id", F.lit(1 << 40).cast("long").alias("best_rank"), "members", "p0", "rank0")
         seen = via_lists.unionByName(linked).groupBy("session_id", "connector_id").agg(F.min("best_rank").alias("best_rank"), F.first("members").alias("members"), F.first("p0").alias("p0"), F.first("rank0").alias("rank0"))
-        reach = seen.select("session_id", "connector_id", F.explode("members").alias("general_id")).join(above, ["session_id", "general_id"])
-        nearest = reach.groupBy("session_id", "connector_id", "component_id").agg(F.min_by(F.struct("penalty", "general_id", "weight"), F.struct("penalty", F.col("component_id") != F.col("general_id"), "general_id")).alias("b"))
+        reach = seen.select("*", F.explode("members").alias("general_id")).join(above, ["session_id", "general_id"])
+        nearest = reach.groupBy("session_id", "connector_id", "component_id").agg(
+            F.min_by(F.struct("penalty", "general_id", "weight"), F.struct("penalty", F.col("component_id") != F.col("general_id"), "general_id")).alias("b"),
+            *(F.first(c).alias(c) for c in ("best_rank", "members", "p0", "rank0")),
+        )
         w, p = F.col("b.weight"), F.col("b.penalty")
-        sums = nearest.groupBy("session_id", "connector_id").agg(F.sum(w * w * p * p).alias("s"), F.sum(w * w).alias("l2"), F.collect_set("b.general_id").alias("used"))
+        sums = nearest.groupBy("session_id", "connector_id").agg(F.sum(w * w * p * p).alias("s"), F.sum(w * w).alias("l2"), F.collect_set("b.general_id").alias("used"), *(F.first(c).alias(c) for c in ("best_rank", "members", "p0", "rank0")))
         i, m, f = weights.importance, weights.missing, weights.foreign
         d2 = i * i * F.col("p0") * F.col("p0") + F.round("s", DIGITS) + m * m * (F.col("w2") - F.col("l2")) + f * f * F.size(F.array_except("members", "used"))
-        scored = seen.join(sums, ["session_id", "connector_id"]).join(scoring.selected(pending).select("session_id", "w2"), "session_id").select("session_id", "connector_id", "best_rank", "rank0", F.round(F.sqrt(d2), DIGITS).alias("distance"))
-        scored = settled(scored, "scored")
-        cut = cutoffs(pending, inlined, importance_list, upto, weights)
-        longest = pending.join(inlined.groupBy("component_id").agg(F.max("rank").alias("n")), "component_id").groupBy("session_id").agg(F.max("n").alias("longest"))
-        halts = settled(halting(scored, cut, k, tie_policy).join(longest, "session_id"), "halts")
+        scored = sums.join(scoring.selected(pending).select("session_id", "w2"), "session_id").select("session_id", "connector_id", "best_rank", "rank0", F.round(F.sqrt(d2), DIGITS).alias("distance"))
+        cut = cutoffs(pending, inlined, importance_list, upto, weights, ids)
+        longest = pending.join(only(lengths, "component_id"), "component_id").groupBy("session_id").agg(F.max("length").alias("longest"))
         # a session is finished if K candidates are ready within the prefix or its lists end there
-        finished = halts.where((F.col("longest") <= upto) | (F.col("halt_round") < F.col("cap")))
-        done = best(scored.join(finished.select("session_id", "halt_round"), "session_id").where(F.least("best_rank", "rank0") <= F.col("halt_round")), k)
-        done = done.select("session_id", "rank", "connector_id", "distance")
-        run = finished.select("session_id", "halt_round", F.col("longest").alias("cap"))
-        answers, runs = (done, run) if answers is None else (answers.unionByName(done), runs.unionByName(run))
-        pending = settled(pending.join(halts, "session_id", "left_semi").join(finished, "session_id", "left_anti"), "selections")
-        if pending.isEmpty():
+        halts = halting(scored, cut, k, tie_policy).join(longest, "session_id").withColumn("finished", (F.col("longest") <= upto) | (F.col("halt_round") < F.col("cap")))
+        done = best(scored.join(halts.where("finished").select("session_id", "halt_round"), "session_id").where(F.least("best_rank", "rank0") <= F.col("halt_round")), k)
+        state = halts.select("session_id", "halt_round", "longest", "finished")
+        both = state.join(done.select("session_id", "rank", "connector_id", "distance"), "session_id", "left")
+        both = settled(both, "round")
+        one = both.where("finished AND connector_id IS NOT NULL").select("session_id", "rank", "connector_id", "distance")
+        run = both.where("finished").select("session_id", "halt_round", F.col("longest").alias("cap")).distinct()
+        answers, runs = (one, run) if first else (answers.unionByName(one), runs.unionByName(run))
+        left = both.where("NOT finished").select("session_id").distinct()
+        if left.isEmpty():
             return answers, runs
-        upto = 2 * upto + 1
+        pending, upto, first = settled(pending.join(left, "session_id", "left_semi"), "selections"), 2 * upto + 1, False
 
 
 def termination(answers: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from joinery.functions.storage import settled
+from joinery.functions.storage import fresh, settled
 from joinery.model import Repository
 from joinery.operators import importance, inheritance, lists
 from joinery.sources import tables
@@ -30,6 +30,7 @@ class Index:
     lists: DataFrame
     inlined: DataFrame
     definitions: DataFrame
+    lengths: DataFrame
 
 
 _BUILT: dict[tuple, object] = {}
@@ -56,7 +57,7 @@ def build(repo: Repository, weights=EQUAL, base: DataFrame | None = None, iterat
     syntactic = inheritance.syntactic(repo.items)
     parents = settled(inheritance.direct(syntactic), "parents")
     hops = inheritance.from_parents(parents, repo.components)
-    closure = settled(inheritance.interface_gap(hops, repo.items), "closure")
+    closure = settled(_sorted(inheritance.interface_gap(hops, repo.items), "special_id"), "closure")
     if flat_importance:
         # equal importance needs no order among connectors
         connector_closure = connector_parents = repo.members.select(F.col("connector_id").alias("child_id"), F.col("connector_id").alias("parent_id")).limit(0)
@@ -67,11 +68,17 @@ def build(repo: Repository, weights=EQUAL, base: DataFrame | None = None, iterat
         connector_parents = settled(inheritance.direct(connector_closure), "connector_parents")
         base = settled(base or importance.base_uniform(repo), "base")
         imp = importance.fixpoint(repo, parents, base, weights, iterations, universal=universal, connector_parents=connector_parents)
-    importance_list = settled(lists.importance(imp, axis), "importance_list")
-    definitions = settled(lists.definitions(repo.members, importance_list), "definitions")
+    # what a request reads of these is a few row groups: each is sorted by what requests ask for
+    importance_list = settled(_sorted(lists.importance(imp, axis), "rank0"), "importance_list")
+    definitions = settled(_sorted(lists.definitions(repo.members, importance_list), "rank0"), "definitions")
     penalty = settled(lists.penalty(repo.members, closure), "lists")
-    inlined = settled(penalty.join(definitions, "connector_id"), "inlined")
-    return Index(repo, parents, closure, connector_closure, connector_parents, base, imp, importance_list, penalty, inlined, definitions)
+    lengths = settled(_sorted(lists.lengths(penalty), "component_id"), "lengths")
+    inlined = lists.write(penalty.join(definitions, "connector_id"), fresh(repo.members.sparkSession, "inlined"))
+    return Index(repo, parents, closure, connector_closure, connector_parents, base, imp, importance_list, penalty, inlined, definitions, lengths)
+
+
+def _sorted(df: DataFrame, column: str) -> DataFrame:
+    return df.repartitionByRange(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), column).sortWithinPartitions(column)
 
 
 def index(spark: SparkSession, sf_dir: str, kind: str = "a", weights=EQUAL, universal: str = "flow", flat_importance: bool = False, **options) -> Index:

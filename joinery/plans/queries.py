@@ -57,7 +57,7 @@ def answers(spark: SparkSession, sf_dir: str, k: int = K) -> DataFrame:
 
 def refined(spark: SparkSession, sf_dir: str, k: int = K, picked: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     i = ix(spark, sf_dir)
-    return topk.refined(anchored(spark, sf_dir) if picked is None else picked, i.inlined, i.importance_list, i.definitions, i.closure, k)
+    return topk.refined(anchored(spark, sf_dir) if picked is None else picked, i.inlined, i.importance_list, i.definitions, i.closure, k, lengths=i.lengths)
 
 
 # ---------------------------------------------------------------- model
@@ -123,7 +123,7 @@ def _(spark, sf_dir):
     e = tables.table(spark, sf_dir, "embeddings").select("vec_id", "label")
     lead = e.groupBy("label").agg(F.min("vec_id").alias("parent_id"))
     edges = e.join(lead, "label").where("vec_id <> parent_id").select(F.col("vec_id").alias("child_id"), "parent_id")
-    return inheritance.external(edges, e.select(F.col("vec_id").alias("component_id")), 2)
+    return inheritance.external(edges, e.select(F.col("vec_id").alias("component_id")))
 
 
 @query(
@@ -178,7 +178,7 @@ def _(spark, sf_dir):
     r = repository(spark, sf_dir)
     g = r.connectors.select("connector_id", "ordinal")
     nested = g.where("ordinal % 10 = 0").join(g.select(F.col("connector_id").alias("imported_id"), (F.col("ordinal") + 1).alias("ordinal")), "ordinal").select("connector_id", "imported_id")
-    return flatten(r.members, nested, 4)
+    return flatten(r.members, nested)
 
 
 @query("substitutable_pairs", "SELECT m.connector_id, general_id AS old_id, special_id AS new_id FROM mem m JOIN clo c ON c.general_id = m.component_id WHERE special_id <> general_id")

@@ -59,7 +59,7 @@ def timing(spark: SparkSession, sf_dir: str, sizes: list[int], ks: list[int], co
 def single(ix: Index, spark: SparkSession, n_components: int, k: int = 20, n: int = 5) -> float:
     """Seconds of one request by the refined scan."""
     began = time.perf_counter()
-    answers, _ = topk.refined(uniform(spark, n_components, 1, n), ix.inlined, ix.importance_list, ix.definitions, ix.closure, k)
+    answers, _ = topk.refined(uniform(spark, n_components, 1, n), ix.inlined, ix.importance_list, ix.definitions, ix.closure, k, lengths=ix.lengths)
     answers.collect()
     return time.perf_counter() - began
 

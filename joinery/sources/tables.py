@@ -59,7 +59,7 @@ def baskets(lines: DataFrame, n_components: int, complexity: int, width: int, ra
     ranked = parts.withColumn("position", F.row_number().over(order)).withColumn("n_members", wanted.cast("int"))
     members = ranked.where("position <= n_members")
     whole = members.groupBy("connector_id", "n_members").agg(F.max("position").alias("have")).where("have = n_members")
-    listed = global_rank(whole.select("connector_id", "n_members"), F.expr("connector_id div 4096"), [F.col("connector_id")], "ordinal").withColumn("ordinal", F.col("ordinal") - 1)
+    listed = global_rank(whole.select("connector_id", "n_members"), ["connector_id"], "ordinal").withColumn("ordinal", F.col("ordinal") - 1)
     listed = listed.where(F.col("ordinal") < int(ratio * n_components))
     return listed, members.join(listed.select("connector_id"), "connector_id").select("connector_id", "component_id", F.col("position").cast("int"))
 
@@ -92,8 +92,7 @@ def map_b(spark: SparkSession, sf_dir: str, coarse: bool = False) -> Repository:
     for kind, columns in pins.items():
         one = part.select(code(kind).alias("name"), F.array(*(F.concat(F.lit(f"{c}="), F.col(c).cast("string")) for c in columns)).alias("pinned")).distinct()
         nodes = one if nodes is None else nodes.unionByName(one)
-    # ids in order of name; parts' names begin alike, so the length splits the buckets further
-    nodes = global_rank(nodes, F.substring("name", 1, 7), [F.col("name")], "component_id")
+    nodes = global_rank(nodes, ["name"], "component_id")
     items = nodes.select("component_id", F.lit("in").alias("direction"), F.lit("facet").alias("relation"), F.explode("pinned").alias("attribute"))
     line = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_linenumber").join(part, F.col("l_partkey") == F.col("p_partkey"))
     at = F.col("l_linenumber") % 3 + 2 if coarse else F.col("l_linenumber") % 5
@@ -101,7 +100,7 @@ def map_b(spark: SparkSession, sf_dir: str, coarse: bool = False) -> Repository:
     used = line.select(F.col("l_orderkey").alias("connector_id"), name.alias("name")).join(nodes.select("name", "component_id"), "name").select("connector_id", "component_id").distinct()
     members = used.withColumn("position", F.row_number().over(Window.partitionBy("connector_id").orderBy("component_id")))
     sizes = members.groupBy("connector_id").agg(F.count("*").cast("int").alias("n_members"))
-    sizes = global_rank(sizes, F.expr("connector_id div 4096"), [F.col("connector_id")], "ordinal").withColumn("ordinal", F.col("ordinal") - 1)
+    sizes = global_rank(sizes, ["connector_id"], "ordinal").withColumn("ordinal", F.col("ordinal") - 1)
     components = nodes.select("component_id", "name", F.lit(0).cast("long").alias("category"), F.size("pinned").alias("level"), F.lit(None).cast("long").alias("parent_id"))
     return Repository(components, items, sizes.withColumn("rating", F.lit(1.0)), members)
 
