@@ -15,13 +15,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from joinery.llm.common import open_fs, partitions, settled, text_column, workspace, write_file
+from joinery.llm.common import chunks, open_fs, partitions, settled, text_column, workspace, write_file
 
 CACHE_ENTRIES = 320_000
+#: Bytes of texts whose distinct chunks are looked up together; a longer text comes alone.
+ENCODE_BYTES = 1 << 22
 #: By tokenizer file; a worker that is used again keeps what it has learnt.
 _CACHES: dict[str, "ChunkCache"] = {}
 #: A chunk of letters that are their own normal form, then ASCII marks (no apostrophe): every pre-tokenizer here makes
@@ -30,6 +33,8 @@ _PLAIN = re.compile("( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\\[-`{-~]*)")
 #: Words with single newlines between them, each of which is a piece of its own.
 _LINES = re.compile(r"\S+(\n\S+)+")
 _LETTERS = frozenset("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ" + "".join(chr(c) for c in range(0xC0, 0x100) if c not in (0xD7, 0xF7)))
+_MARKS = ".,;:!?"
+_LAST_LETTER = "[A-Za-zÀ-ÖØ-öø-ÿ]$"
 #: What this language and the tokenizers do not both take for white space.
 _UNSURE = re.compile("[\x1c-\x1f\x85]")
 #: White space that is not one space or one newline between two words: cut by expression then.
@@ -88,7 +93,7 @@ class ChunkCache(dict):
             first, *rest = chunk.split("\n")
             line = self.marks["\n"]
             return self[first] + b"".join(line + self.marks[r] for r in rest)
-        core = chunk.rstrip(".,;:!?")
+        core = chunk.rstrip(_MARKS)
         if len(core) < len(chunk) and core and self.plain and core[-1] in _LETTERS:
             # a letter and a mark never share a piece, so both parts are looked up
             return self[core] + self.marks[chunk[len(core) :]]
@@ -123,21 +128,87 @@ class ChunkCache(dict):
         uneven = _UNEVEN.search(text)
         if "<|" in text or uneven and _UNSURE.search(text):
             return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        if uneven or "  " in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n":
+        if uneven or _unevenly_spaced(text):
             return b"".join(map(self.__getitem__, _SPACED.findall(text)))
+        parts = text.split(" ")
+        return self[parts[0]] + b"".join(map(self.after_space().__getitem__, parts[1:]))
+
+    def after_space(self) -> ChunkCache:
+        """The cache of chunks that a space comes before."""
         if self.spaced is None:
             self.spaced = ChunkCache(self.path, " ")
             self.spaced.marks = self
-        parts = text.split(" ")
-        return self[parts[0]] + b"".join(map(self.spaced.__getitem__, parts[1:]))
-
-
-def _texts(batches: Iterator[pa.RecordBatch], step: int = 256) -> Iterator[tuple[int | None, str | None]]:
-    """(doc id, text) with few texts held as Python strings at a time."""
-    for batch in batches:
-        for low in range(0, batch.num_rows, step):
-            part = batch.slice(low, step)
-            yield from zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist(), strict=True)
+        return self.spaced
+
+    def encode_all(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts in turn, where each text's begin), as encode() gives them; a chunk is looked up once however often it occurs."""
+        first, cache = None, self
+        if self.keeps_space:
+            listed, cache = texts.to_pylist(), self.after_space()
+            alone = {k: self.encode(t) for k, t in enumerate(listed) if "<|" in t or _unevenly_spaced(t) or _UNEVEN.search(t)}
+            if alone:
+                texts = pa.array(["" if k in alone else t for k, t in enumerate(listed)], texts.type)
+            first = [alone[k] if k in alone else self[t.split(" ", 1)[0]] for k, t in enumerate(listed)]
+        else:
+            texts = pc.replace_substring(texts, "\n", " ")
+            if self.lowers and not pc.any(pc.match_substring(texts, "<|")).as_py():
+                texts = pc.ascii_lower(texts)
+        words = pc.split_pattern(texts, " ")
+        opens = np.concatenate([[0], np.cumsum(pc.list_value_length(words).to_numpy(zero_copy_only=False))]).astype(np.int64)
+        coded = words.flatten().dictionary_encode()
+        found, parts = cache._looked_up(coded.dictionary)
+        at = coded.indices.to_numpy(zero_copy_only=False)
+        ids, ends = _taken(found, parts.ravel())
+        found, ends = [ids], ends[::2]
+        if first is not None:
+            at = at.copy()
+            at[opens[:-1]] = np.arange(len(parts), len(parts) + len(first))
+            found, ends = [ids, np.frombuffer(b"".join(first), "<u4")], np.concatenate([ends, ends[-1] + np.cumsum([len(f) // 4 for f in first], dtype=np.int64)])
+        ids, ends = _taken((np.concatenate(found), ends), at)
+        return ids, ends[opens]
+
+    def _looked_up(self, words: pa.Array) -> tuple[tuple[np.ndarray, np.ndarray], np.ndarray]:
+        """The ids of what the distinct words consist of, and which two of those each word is: a core and the marks after it."""
+        core = pc.utf8_rtrim(words, characters=_MARKS)
+        over = pc.subtract(pc.utf8_length(words), pc.utf8_length(core)).to_numpy(zero_copy_only=False)
+        # as in __missing__; longer runs of marks are left to it
+        cut = (over > 0) & (over <= 3) & pc.match_substring_regex(core, _LAST_LETTER).to_numpy(zero_copy_only=False) if self.plain else np.zeros(len(words), bool)
+        cores = pc.if_else(pa.array(cut), core, words).dictionary_encode()
+        blobs = [b"", *map(self.__getitem__, _strings(cores.dictionary))]
+        parts = np.zeros((len(words), 2), np.int64)
+        parts[:, 0] = cores.indices.to_numpy(zero_copy_only=False) + 1
+        for n in np.unique(over[cut]).tolist():
+            own = cut & (over == n)
+            tails = pc.utf8_slice_codeunits(words.filter(pa.array(own)), -n).dictionary_encode()
+            parts[own, 1] = tails.indices.to_numpy(zero_copy_only=False) + len(blobs)
+            blobs += map(self.marks.__getitem__, _strings(tails.dictionary))
+        return (np.frombuffer(b"".join(blobs), "<u4"), np.concatenate([[0], np.cumsum([len(x) // 4 for x in blobs], dtype=np.int64)])), parts
+
+
+def _strings(values: pa.Array) -> list[str]:
+    return values.to_numpy(zero_copy_only=False).tolist()
+
+
+def _taken(held: tuple[np.ndarray, np.ndarray], at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(values, edges) of the runs that `at` names, one after the other; held: values and edges of all runs."""
+    flat, edge = held
+    count = edge[at + 1] - edge[at]
+    ends = np.concatenate([[0], np.cumsum(count)])
+    return flat[np.arange(ends[-1]) + np.repeat(edge[at] - ends[:-1], count)], ends
+
+
+def _unevenly_spaced(text: str) -> bool:
+    return "  " in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n"
+
+
+def _encoded(batches: Iterator[pa.RecordBatch], cache: ChunkCache, end: bytes) -> Iterator[tuple[int | None, bytes]]:
+    """(doc id, ids of its text and the end id) of every row."""
+    for names, data, offsets in chunks(batches, ENCODE_BYTES):
+        texts = pa.LargeStringArray.from_buffers(len(names), pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(data)))
+        ids, edge = cache.encode_all(texts)
+        edge = edge.tolist()
+        for d, a, b in zip(names, edge[:-1], edge[1:], strict=True):
+            yield d, ids[a:b].tobytes() + end
 
 
 # ---------------------------------------------------------------- bit-packed shards
@@ -232,8 +303,7 @@ def write_shards(docs: DataFrame, tokenizer: str, end_id: int, folder: str | Non
         shard, end = TaskContext.get().partitionId(), np.array([end_id], "<u4").tobytes()
         doc_ids, lengths, blocks, rest, n_ids = [], [], [], [], 0
         held = 0
-        for d, text in _texts(batches):
-            ids = cache.encode(text or "") + end
+        for d, ids in _encoded(batches, cache, end):
             doc_ids.append(-(1 << 63) if d is None else d)
             lengths.append(len(ids) // 4)
             rest.append(ids)
@@ -338,7 +408,7 @@ class BestFit:
             full = min(have, (count - rank) // each)
             if full:
                 self.runs.append((length, rank, rank + full * each, first, each, self.size - capacity))
-                self._put(capacity - full * 0 - each * length, first, full)
+                self._put(capacity - each * length, first, full)
                 rank += full * each
             left = count - rank
             if full < have and 0 < left < each:
@@ -365,8 +435,7 @@ def pieces_of(docs: DataFrame, tokenizer: str, end_id: int, size: int, keep_ids:
                 c.clear()
             return batch
 
-        for d, text in _texts(batches):
-            ids = cache.encode(text or "") + end
+        for d, ids in _encoded(batches, cache, end):
             n, at, k = len(ids) // 4, 0, 0
             length = n % size or size
             while at < n:
