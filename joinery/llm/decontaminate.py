@@ -14,6 +14,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 from joinery.llm.common import chunks, kept_rows, lowered, pieces, shingles, text_column, word_bounds
@@ -32,7 +33,12 @@ _GAP[48:58] = _GAP[65:91] = _GAP[97:123] = _GAP[128:] = False
 
 
 def words_of(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of lower-cased words and their documents."""
+    """Hashes of words, in the lower case of every script, and their documents."""
+    if (data >= 128).any():
+        folded = pc.utf8_lower(pa.LargeStringArray.from_buffers(len(offsets) - 1, pa.py_buffer(offsets.astype(np.int64)), pa.py_buffer(np.ascontiguousarray(data))))
+        offsets = np.frombuffer(folded.buffers()[1], np.int64)[folded.offset : folded.offset + len(folded) + 1]
+        data = np.frombuffer(folded.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
+        offsets = offsets - offsets[0]
     low = lowered(data)
     starts, ends, doc = word_bounds(low, offsets, _GAP)
     return pieces(low, starts, ends), doc

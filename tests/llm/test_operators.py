@@ -304,6 +304,15 @@ def test_decontamination_of_short_parts(spark):
     assert {x.doc_id for x in decontaminate.clean(df, listed).collect()} == {d for d, _ in rows} - {d for d, _ in want}
 
 
+def test_decontamination_folds_case_in_every_script(spark):
+    item = "Der Käfer über dem Öl; Где Élan? Ärger Ω и Ёж."
+    fill = " ".join(f"f{k}" for k in range(40))
+    rows = [(1, f"{fill} {item} {fill}"), (2, f"{fill} {item.upper()} {fill}"), (3, f"{item.lower()}"), (4, fill), (5, None), (6, "ÄÖÜ " * 3)]
+    df, listed = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(7, item)], "item_id long, text string")
+    assert {(x.doc_id, x.item_id) for x in decontaminate.matches(df, listed).collect()} == {(1, 7), (2, 7), (3, 7)}
+    assert {x.doc_id for x in decontaminate.clean(df, listed).collect()} == {4, 5, 6}
+
+
 def test_decontamination_by_parts_of_the_benchmark(spark, docs, sf, monkeypatch):
     """Scores and matches do not depend on how items fall into parts."""
     items = spark.read.parquet(f"{sf}/benchmark.parquet")
