@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from joinery.functions.aggregates import kth_smallest, spearman_udaf
 from joinery.functions.storage import settled, shared_dir
-from joinery.model import Repository, check, flatten, graph
+from joinery.model import check, flatten, graph
 from joinery.operators import baselines, importance, inheritance, interaction, lists, measures, scoring, topk
 from joinery.plans import workloads
 from joinery.plans.index import EQUAL, ROUNDS, Index, build, index, once, repository
@@ -463,30 +463,19 @@ for _k2 in (2, 3, 5, 20):
 
 for _d2 in (1, 2, 10, 20):
 
-    @query(f"topk_depth_{_d2}", _TOP.format(3), depth=_d2, selection="sel_n5", rounds=5, isa=False)
+    @query(f"topk_depth_{_d2}", _TOP.format(3), depth=_d2, selection="sel_n5")
     def _(spark, sf_dir, d=_d2):
         r = repository(spark, sf_dir, depth=d)
-        i = once(spark, ("depth", sf_dir, d), lambda: _light(r))
+        i = once(spark, ("depth", sf_dir, d), lambda: build(r))
         return baselines.exhaustive(workloads.uniform(spark, r.components.count()), i.inlined, 3).select("session_id", "rank", "connector_id", "distance")
 
 
-def _light(r: Repository, iterations: int = 5) -> Index:
-    """An index whose connectors keep their own share of inheritance: no pairs of connectors are looked for."""
-    parents = settled(r.components.where("parent_id IS NOT NULL").select(F.col("component_id").alias("child_id"), "parent_id"), "parents")
-    closure = settled(inheritance.interface_gap(inheritance.from_parents(parents, r.components), r.items), "closure")
-    base = importance.base_uniform(r)
-    imp = importance.fixpoint(r, parents, base, iterations=iterations)
-    il = settled(lists.importance(imp), "importance_list")
-    inlined = settled(lists.inline(lists.penalty(r.members, closure), r.members, il), "inlined")
-    return Index(r, parents, closure, parents, parents, base, imp, il, inlined, inlined, lists.definitions(r.members, il))
-
-
 for _x, _wd in ((2, 1), (3, 1), (4, 1), (6, 1), (8, 2), (10, 2)):
 
-    @query(f"topk_complexity_{_x}", _TOP.format(3), complexity=_x, width=_wd, selection="sel_n5", rounds=5, isa=False)
+    @query(f"topk_complexity_{_x}", _TOP.format(3), complexity=_x, width=_wd, selection="sel_n5")
     def _(spark, sf_dir, x=_x, w=_wd):
         r = repository(spark, sf_dir, complexity=x, width=w)
-        i = once(spark, ("complexity", sf_dir, x, w), lambda: _light(r))
+        i = once(spark, ("complexity", sf_dir, x, w), lambda: build(r))
         return baselines.exhaustive(workloads.uniform(spark, r.components.count()), i.inlined, 3).select("session_id", "rank", "connector_id", "distance")
 
 
@@ -494,7 +483,7 @@ for _x, _wd in ((2, 1), (3, 1), (4, 1), (6, 1), (8, 2), (10, 2)):
 def _(spark, sf_dir):
     """Generated repository of true complexity 10 at the full ratio."""
     r = repository(spark, sf_dir, "g", n_components=2000, complexity=10)
-    i = once(spark, ("generated", sf_dir), lambda: _light(r))
+    i = once(spark, ("generated", sf_dir), lambda: build(r))
     return baselines.exhaustive(workloads.uniform(spark, 2000), i.inlined, 3)
 
 
@@ -766,11 +755,11 @@ def _(spark, sf_dir):
     return out
 
 
-@query("unrelated_noise", _TOP.format(K), n="100", selection="sel_n5", rounds=5, isa=False)
+@query("unrelated_noise", _TOP.format(K), n="100", selection="sel_n5")
 def _(spark, sf_dir):
     """The same selections with only the first five categories in the repository."""
     r = repository(spark, sf_dir, n_components=100)
-    i = once(spark, ("noise", sf_dir), lambda: _light(r))
+    i = once(spark, ("noise", sf_dir), lambda: build(r))
     return baselines.exhaustive(workloads.uniform(spark, 100), i.inlined, K).select("session_id", "rank", "connector_id", "distance")
 
 
