@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from joinery.functions.aggregates import kth_smallest, spearman_udaf
-from joinery.functions.storage import settled, shared_dir
+from joinery.functions.storage import fresh, settled, shared_dir
 from joinery.model import check, flatten, graph
 from joinery.operators import baselines, importance, inheritance, interaction, lists, measures, scoring, topk
 from joinery.plans import workloads
@@ -875,10 +875,14 @@ def _(spark, sf_dir):
 
 
 def _stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    folder = f"{shared_dir(spark)}/joinery/stream-{abs(hash(sf_dir))}"
     raw = tables.table(spark, sf_dir, "events")
-    once(spark, ("stream", sf_dir), lambda: raw.write.mode("overwrite").parquet(folder))
-    return live.source(spark, folder, raw.schema)
+
+    def write() -> str:
+        folder = fresh(spark, "stream")
+        raw.write.parquet(folder)
+        return folder
+
+    return live.source(spark, once(spark, ("stream", sf_dir), write), raw.schema)
 
 
 def _name(what: str) -> str:
