@@ -71,6 +71,11 @@ def write(inlined: DataFrame, path: str, files: int | None = None) -> DataFrame:
     return spark.read.schema(inlined.schema).parquet(path)
 
 
+def among(column: str, ids: list[int]) -> Column:
+    """Whether a column is one of the ids, as one expression however many there are."""
+    return F.expr(f"{column} IN ({', '.join(f'{int(x)}L' for x in ids)})" if ids else "false")
+
+
 def prefix(lists: DataFrame, ids: DataFrame | list[int] | None, upto_rank: int) -> DataFrame:
     """Rows with a rank of at most upto_rank, of the given components' lists: (component_id), or their ids where they are few.
 
@@ -80,7 +85,7 @@ def prefix(lists: DataFrame, ids: DataFrame | list[int] | None, upto_rank: int)
     if ids is None:
         return rows
     if isinstance(ids, list):
-        return rows.where(F.col("component_id").isin(ids))
+        return rows.where(among("component_id", ids))
     return rows.join(ids.select("component_id").distinct(), "component_id", "left_semi")
 
 

@@ -10,10 +10,14 @@ from __future__ import annotations
 import heapq
 import math
 from collections.abc import Callable
+from functools import reduce
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 from joinery.functions.storage import settled
 from joinery.operators import lists as li
@@ -63,56 +67,112 @@ def halting(scored: DataFrame, cut: DataFrame, k: int, tie_policy: str = "strict
     return caps.join(nth, "session_id", "left").select("session_id", F.least("cap", F.coalesce("kth", "cap")).alias("halt_round"), "cap")
 
 
-#: Selected components of so few requests are named in the plan, so that scans skip what other components' lists hold.
-NAMED = 200
+#: Requests of so few picks are named in the plan: scans skip what other components' lists hold, and their answers, K a
+#: session, come to the driver.
+NAMED = 1_000
 
 
-def refined(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, definitions: DataFrame, closure: DataFrame, k: int = 10, weights=scoring.AxisWeights(), tie_policy: str = "strict", first_block: int = 63, lengths: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+def _facts(pending: DataFrame, closure: DataFrame, lengths: DataFrame) -> DataFrame:
+    """(session_id, picks, ups, longest): each session's picks with weights, their ancestors, and its longest list."""
+    above = pending.join(closure.select(F.col("special_id").alias("component_id"), "general_id", "penalty"), "component_id", "left").join(lengths, "component_id", "left")
+    return above.groupBy("session_id").agg(
+        F.expr("collect_set(struct(component_id, weight)) AS picks"),
+        F.expr("collect_list(struct(penalty, component_id <> general_id AS other, general_id, component_id)) AS ups"),
+        F.expr("max(length) AS longest"),
+    )
+
+
+def _prefixed(pending: DataFrame, ids: list[int] | None, facts: DataFrame, inlined: DataFrame, importance_list: DataFrame, definitions: DataFrame, upto: int, k: int, weights, tie_policy: str) -> DataFrame:
+    """(session_id, halt_round, longest, finished, rank, connector_id, distance) of a scan of the lists up to a rank.
+
+    Every entry read counts twice, for its connector (kind 0) and for its rank's cut-off (kind 1). Entries are dealt by
+    session once; all that follows is windows over a session. A connector's distance is found in its row, where each
+    pick is met by its nearest ancestor among the members. A session has one row with a null rank beside its answers.
+    """
+    rows = pending.join(li.prefix(inlined, ids, upto), "component_id").selectExpr("session_id", "connector_id", "rank", "weight", "penalty", "members", "p0", "rank0")
+    # connectors early in the importance list that are linked from further down in the penalty lists
+    reached = facts.selectExpr("session_id", "explode(array_distinct(ups.general_id)) AS general_id")
+    early = definitions.where(F.col("rank0") <= upto).selectExpr("*", "explode(members) AS general_id").join(reached, "general_id")
+    early = early.selectExpr("session_id", "connector_id", "CAST(NULL AS LONG) AS rank", "0D AS weight", "0D AS penalty", "members", "p0", "rank0")
+    twice = rows.union(early).selectExpr("*", "explode(if(rank IS NULL, array(0), array(0, 1))) AS kind").selectExpr("*", "if(kind = 0, connector_id, rank) AS key")
+    met = twice.repartition("session_id").groupBy("session_id", "kind", "key").agg(
+        F.expr("min(rank) AS best_rank"), *(F.expr(f"first(if(kind = 0, {c}, NULL)) AS {c}") for c in ("members", "p0", "rank0")),
+        F.expr("sum(weight * weight * penalty * penalty) AS s"), F.expr("sum(weight * weight) AS l2"),
+    )
+    first = importance_list.where(F.col("rank0") <= upto).selectExpr("1 AS kind", "rank0 AS key", "p0 AS first")
+    i, m, f = (repr(float(x)) + "D" for x in (weights.importance, weights.missing, weights.foreign))
+    total = lambda column, term: f"aggregate({column}, 0D, (t, x) -> t + {term})"
+    # beyond the end of the importance list every connector has been seen, and its last value stays
+    at = met.join(facts, "session_id").join(first, ["kind", "key"], "left").selectExpr(
+        "*", total("picks", "x.weight * x.weight") + " AS w2", "filter(ups, u -> array_contains(members, u.general_id)) AS near",
+        "last(first, true) OVER (PARTITION BY session_id ORDER BY kind, key) AS last",
+    )
+    at = at.selectExpr("*", "filter(transform(picks, x -> struct(x.weight, array_min(filter(near, u -> u.component_id = x.component_id)) AS u)), x -> x.u IS NOT NULL) AS linked")
+    sums = f"round({total('linked', 'x.weight * x.weight * x.u.penalty * x.u.penalty')}, {DIGITS})"
+    foreign = "size(array_except(members, transform(linked, x -> x.u.general_id)))"
+    distance = f"round(sqrt({i} * {i} * p0 * p0 + {sums} + {m} * {m} * (w2 - {total('linked', 'x.weight * x.weight')}) + {f} * {f} * {foreign}), {DIGITS})"
+    at = at.selectExpr("session_id", "kind", "key", "longest", "least(best_rank, rank0) AS seen", f"if(kind = 0, {distance}, NULL) AS distance", f"if(kind = 1, round({i} * {i} * last * last + s + {m} * {m} * (w2 - l2), {DIGITS}), NULL) AS cutoff2")
+    # at equal values a cut-off comes first if it suffices
+    tie = "ASC" if tie_policy == "strict" else "DESC"
+    at = at.selectExpr("*", f"round(if(kind = 0, distance * distance, cutoff2), {DIGITS - 1}) AS v")
+    at = at.selectExpr("*", f"min(if(kind = 1, key, NULL)) OVER (PARTITION BY session_id ORDER BY v DESC, kind {tie} ROWS UNBOUNDED PRECEDING) AS reach")
+    at = at.selectExpr("*", f"if(kind = 0, greatest(seen, coalesce(reach, {1 << 60}L)), NULL) AS ready")
+    at = at.selectExpr("*", "row_number() OVER (PARTITION BY session_id ORDER BY kind, ready, key) AS n")
+    at = at.selectExpr("*", "max(if(kind = 1, key, NULL)) OVER (PARTITION BY session_id) AS cap", f"max(if(kind = 0 AND n = {k}, ready, NULL)) OVER (PARTITION BY session_id) AS kth")
+    # a session is finished if K candidates are ready within the prefix or its lists end there
+    at = at.where("cap IS NOT NULL AND longest IS NOT NULL").selectExpr("*", "least(cap, coalesce(kth, cap)) AS halt_round")
+    at = at.selectExpr("*", f"longest <= {upto} OR halt_round < cap AS finished").selectExpr("*", "kind = 0 AND finished AND seen <= halt_round AS good")
+    at = at.selectExpr("*", "row_number() OVER (PARTITION BY session_id ORDER BY good DESC, distance, key) AS place").selectExpr("*", f"good AND place <= {k} AS answer")
+    return at.where("answer OR kind = 1 AND key = cap").selectExpr("session_id", "halt_round", "longest", "finished", *(f"if(answer, {c}, NULL) AS {n}" for c, n in (("place", "rank"), ("key", "connector_id"), ("distance", "distance"))))
+
+
+def _local(spark: SparkSession, rows: list, schema: str) -> DataFrame:
+    """Rows of the driver as a relation whose size the plan knows."""
+    return spark.createDataFrame(pa.Table.from_pylist([r.asDict() for r in rows], to_arrow_schema(StructType.fromDDL(schema))))
+
+
+def refined(selections: DataFrame, inlined: DataFrame, importance_list: DataFrame, definitions: DataFrame, closure: DataFrame, k: int = 10, weights=scoring.AxisWeights(), tie_policy: str = "strict", first_block: int = 255, lengths: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """(answers, runs): the K nearest connectors of each session and its halting round, reading list prefixes only.
 
     Prefixes double until every session halts within what has been read; only unfinished sessions read on. A
-    connector met in one list is scored from its own members and the selected components' ancestors. Each round is one
-    plan and one table of answers and runs. lengths: (component_id, length), kept beside the lists.
+    connector met in one list is scored in its own row, from its members and the picks' ancestors. Each round is one
+    plan; its rows come to the driver for requests of at most NAMED picks and are written to the shared folder beyond.
+    lengths: (component_id, length), kept beside the lists. A round's fixed cost outweighs some hundred rows of a list,
+    so the first prefix has first_block of them.
     """
+    spark = selections.sparkSession
     lengths = li.lengths(inlined) if lengths is None else lengths
     pending = selections.select("session_id", "component_id", scoring.weight(selections).alias("weight")).dropDuplicates(["session_id", "component_id"])
-    named = pending.select("component_id").distinct().limit(NAMED + 1).collect()
-    ids = sorted(r[0] for r in named) if len(named) <= NAMED else None
-    only = lambda df, column: df if ids is None else df.where(F.col(column).isin(ids))
-    upto, answers, runs, first = first_block, None, None, True
+    picks = pending.limit(NAMED + 1).collect()
+    few = len(picks) <= NAMED
+    state, shape = [], "session_id long, halt_round long, longest long, finished boolean, rank int, connector_id long, distance double"
+    upto = first_block
     while True:
-        rows = scoring.candidates(pending, li.prefix(inlined, ids, upto))
-        via_lists = rows.groupBy("session_id", "connector_id").agg(F.min("rank").alias("best_rank"), F.first("members").alias("members"), F.first("p0").alias("p0"), F.first("rank0").alias("rank0"))
-        above = pending.join(only(closure, "special_id").select(F.col("special_id").alias("component_id"), "general_id", "penalty"), "component_id")
-        # connectors early in the importance list that are linked from further down in the penalty lists
-        early = definitions.where(F.col("rank0") <= upto).select("connector_id", "members", "p0", "rank0")
-        linked = early.select("*", F.explode("members").alias("general_id")).join(above, "general_id").select("session_id", "connector_id", F.lit(1 << 40).cast("long").alias("best_rank"), "members", "p0", "rank0")
-        seen = via_lists.unionByName(linked).groupBy("session_id", "connector_id").agg(F.min("best_rank").alias("best_rank"), F.first("members").alias("members"), F.first("p0").alias("p0"), F.first("rank0").alias("rank0"))
-        reach = seen.select("*", F.explode("members").alias("general_id")).join(above, ["session_id", "general_id"])
-        nearest = reach.groupBy("session_id", "connector_id", "component_id").agg(
-            F.min_by(F.struct("penalty", "general_id", "weight"), F.struct("penalty", F.col("component_id") != F.col("general_id"), "general_id")).alias("b"),
-            *(F.first(c).alias(c) for c in ("best_rank", "members", "p0", "rank0")),
-        )
-        w, p = F.col("b.weight"), F.col("b.penalty")
-        sums = nearest.groupBy("session_id", "connector_id").agg(F.sum(w * w * p * p).alias("s"), F.sum(w * w).alias("l2"), F.collect_set("b.general_id").alias("used"), *(F.first(c).alias(c) for c in ("best_rank", "members", "p0", "rank0")))
-        i, m, f = weights.importance, weights.missing, weights.foreign
-        d2 = i * i * F.col("p0") * F.col("p0") + F.round("s", DIGITS) + m * m * (F.col("w2") - F.col("l2")) + f * f * F.size(F.array_except("members", "used"))
-        scored = sums.join(scoring.selected(pending).select("session_id", "w2"), "session_id").select("session_id", "connector_id", "best_rank", "rank0", F.round(F.sqrt(d2), DIGITS).alias("distance"))
-        cut = cutoffs(pending, inlined, importance_list, upto, weights, ids)
-        longest = pending.join(only(lengths, "component_id"), "component_id").groupBy("session_id").agg(F.max("length").alias("longest"))
-        # a session is finished if K candidates are ready within the prefix or its lists end there
-        halts = halting(scored, cut, k, tie_policy).join(longest, "session_id").withColumn("finished", (F.col("longest") <= upto) | (F.col("halt_round") < F.col("cap")))
-        done = best(scored.join(halts.where("finished").select("session_id", "halt_round"), "session_id").where(F.least("best_rank", "rank0") <= F.col("halt_round")), k)
-        state = halts.select("session_id", "halt_round", "longest", "finished")
-        both = state.join(done.select("session_id", "rank", "connector_id", "distance"), "session_id", "left")
-        both = settled(both, "round")
-        one = both.where("finished AND connector_id IS NOT NULL").select("session_id", "rank", "connector_id", "distance")
-        run = both.where("finished").select("session_id", "halt_round", F.col("longest").alias("cap")).distinct()
-        answers, runs = (one, run) if first else (answers.unionByName(one), runs.unionByName(run))
-        left = both.where("NOT finished").select("session_id").distinct()
-        if left.isEmpty():
-            return answers, runs
-        pending, upto, first = settled(pending.join(left, "session_id", "left_semi"), "selections"), 2 * upto + 1, False
+        ids = sorted({r["component_id"] for r in picks if r["component_id"] is not None}) if few else None
+        if few:
+            pending = _local(spark, picks, "session_id long, component_id long, weight double")
+        only = lambda df, column: df.where(li.among(column, ids)) if few else df
+        facts = _facts(pending, only(closure, "special_id"), only(lengths, "component_id"))
+        both = _prefixed(pending, ids, facts, inlined, importance_list, definitions, upto, k, weights, tie_policy)
+        if few:
+            rows = both.collect()
+            state += [r for r in rows if r["finished"]]
+            more = {r["session_id"] for r in rows if not r["finished"]}
+            picks = [r for r in picks if r["session_id"] in more]
+            ended = not picks
+        else:
+            both = settled(both, "round")
+            state.append(both.where("finished"))
+            left = both.where("NOT finished").select("session_id").distinct()
+            ended = left.isEmpty()
+            if not ended:
+                pending = settled(pending.join(left, "session_id", "left_semi"), "selections")
+        if ended:
+            break
+        upto = 2 * upto + 1
+    every = _local(spark, state, shape) if few else reduce(DataFrame.unionByName, state)
+    answers = every.where("connector_id IS NOT NULL").select("session_id", "rank", "connector_id", "distance")
+    return answers, every.select("session_id", "halt_round", F.col("longest").alias("cap")).distinct()
 
 
 def termination(answers: DataFrame) -> DataFrame:
