@@ -15,8 +15,11 @@ def _parent(key: str, depth: int) -> str:
     return f"CASE WHEN {i} = 0 OR {b} = 1 THEN NULL WHEN {i} < {b} THEN {key} - 1 ELSE {SET} * {c} + (5 * {i} + 3 * {c}) % ({b} - 1) END"
 
 
-def tables(depth: int = 5, complexity: int = 5, width: int = 1, n: str = "(SELECT count(*) FROM part)", sessions: int = SESSIONS, weights=(1 / 3, 1 / 3, 1 / 3), universal: bool = True, selection: str = "sel_anchored", base: str = "base_uniform", rounds: int = ROUNDS, axis: str = "minmax", isa: bool = True) -> dict[str, str]:
-    """Named common table expressions; each may use those before it."""
+def tables(depth: int = 5, complexity: int = 5, width: int = 1, n: str = "(SELECT count(*) FROM part)", sessions: int = SESSIONS, weights=(1 / 3, 1 / 3, 1 / 3), universal: bool | str = True, selection: str = "sel_anchored", base: str = "base_uniform", rounds: int = ROUNDS, axis: str = "minmax", isa: bool = True) -> dict[str, str]:
+    """Named common table expressions; each may use those before it.
+
+    universal: whether there is an artificial connector; "pinned" if it counts among users and gives nothing.
+    """
     a, b, g = (repr(float(w)) for w in weights)
     wanted = "2" if complexity == 2 else f"2 + connector_id % {complexity - 1}"
     t = {
@@ -45,13 +48,13 @@ def tables(depth: int = 5, complexity: int = 5, width: int = 1, n: str = "(SELEC
         "rated": f"SELECT c.connector_id, coalesce(sum(o_totalprice), 0) AS v FROM con c LEFT JOIN orders o ON o.o_orderkey // {width} = c.connector_id GROUP BY 1",
         "rating": "SELECT 'connector' AS kind, connector_id AS id, v FROM rated UNION ALL SELECT 'component', c.component_id, coalesce(avg(v), 0) FROM comp c LEFT JOIN mem m ON m.component_id = c.component_id LEFT JOIN rated r ON r.connector_id = m.connector_id GROUP BY c.component_id",
         "base_rating": "SELECT kind, id, v / sum(v) OVER (PARTITION BY kind) AS base FROM rating",
-        "users": f"SELECT component_id, count(*) + {int(universal)} AS n_users FROM mem GROUP BY 1",
+        "users": f"SELECT component_id, count(*) + {int(bool(universal))} AS n_users FROM mem GROUP BY 1",
         "edge": "SELECT kind, source, target, 1.0::DOUBLE / count(*) OVER (PARTITION BY kind, source) AS share FROM (SELECT 'component' AS kind, parent_id AS source, child_id AS target FROM par " + ("UNION ALL SELECT 'connector', parent_id, child_id FROM cpar " if isa else "") + "UNION ALL SELECT kind, id, id FROM node)",
-        "imp_0": f"SELECT kind, id, base AS imp FROM {base}" + (" UNION ALL SELECT 'universal', -1, 0.0" if universal else ""),
+        "imp_0": f"SELECT kind, id, base AS imp FROM {base}" + (" UNION ALL SELECT 'universal', -1, 0.0" if universal is True else ""),
     }
     for k in range(rounds):
         old = f"imp_{k}"
-        artificial = f"UNION ALL SELECT 'component', component_id, {a} * (SELECT imp FROM {old} WHERE kind = 'universal') / (SELECT count(*) FROM comp) FROM comp UNION ALL SELECT 'universal', -1, {a} * sum(imp / coalesce(n_users, 1)) FROM {old} LEFT JOIN users ON component_id = id WHERE kind = 'component' UNION ALL SELECT 'universal', -1, {b} * imp FROM {old} WHERE kind = 'universal'" if universal else ""
+        artificial = f"UNION ALL SELECT 'component', component_id, {a} * (SELECT imp FROM {old} WHERE kind = 'universal') / (SELECT count(*) FROM comp) FROM comp UNION ALL SELECT 'universal', -1, {a} * sum(imp / coalesce(n_users, 1)) FROM {old} LEFT JOIN users ON component_id = id WHERE kind = 'component' UNION ALL SELECT 'universal', -1, {b} * imp FROM {old} WHERE kind = 'universal'" if universal is True else ""
         t[f"imp_{k + 1}"] = f"""SELECT kind, id, sum(m) AS imp FROM (
             SELECT 'component' AS kind, component_id AS id, {a} * imp / n_members AS m FROM mem JOIN con USING (connector_id) JOIN {old} ON kind = 'connector' AND id = connector_id
             UNION ALL SELECT 'connector', connector_id, {a} * imp / n_users FROM mem JOIN users USING (component_id) JOIN {old} ON kind = 'component' AND id = component_id
@@ -92,6 +95,14 @@ def tables(depth: int = 5, complexity: int = 5, width: int = 1, n: str = "(SELEC
     return t
 
 
+def renamed(suffix: str, **options) -> dict[str, str]:
+    """Importance and what follows from it under other options, with a suffix to each name."""
+    every = tables(**options)
+    own = [n for n in every if re.fullmatch(r"imp_\d+|ends|ilist|defs|pt|scored|top_all", n)]
+    word = re.compile(r"\b(" + "|".join(own) + r")\b")
+    return {f"{n}_{suffix}": word.sub(lambda m: f"{m.group(1)}_{suffix}", every[n]) for n in own}
+
+
 def sql(final: str, extra: dict[str, str] | None = None, **options) -> str:
     """The final SELECT with the expressions that it needs, in their order."""
     every = tables(**options) | (extra or {})

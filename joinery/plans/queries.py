@@ -14,7 +14,7 @@ from joinery.model import check, flatten, graph
 from joinery.operators import baselines, importance, inheritance, interaction, lists, measures, scoring, topk
 from joinery.plans import workloads
 from joinery.plans.index import EQUAL, ROUNDS, Index, build, index, once, repository
-from joinery.plans.oracles import K, SESSIONS, sql
+from joinery.plans.oracles import K, SESSIONS, renamed, sql
 from joinery.sources import tables
 from joinery.streaming import live
 
@@ -95,7 +95,13 @@ def _(spark, sf_dir):
     return ix(spark, sf_dir).connector_closure
 
 
-@query("connector_closure_injective")
+_HALL = {
+    "heirs": "SELECT p.s, p.g, y.position AS place, x.component_id AS heir_id FROM cclo p JOIN mem y ON y.connector_id = p.g JOIN clo c ON c.general_id = y.component_id JOIN mem x ON x.connector_id = p.s AND x.component_id = c.special_id WHERE p.s <> p.g",
+    "hall": "SELECT s, g, subset, count(DISTINCT heir_id) >= count(DISTINCT place) AS enough FROM heirs, (SELECT unnest(range(1, 32)) AS subset) WHERE (subset >> (place - 1)) & 1 = 1 GROUP BY 1, 2, 3",
+}
+
+
+@query("connector_closure_injective", "SELECT s AS special_id, g AS general_id FROM hall GROUP BY 1, 2 HAVING bool_and(enough)", extra=_HALL)
 def _(spark, sf_dir):
     i = ix(spark, sf_dir)
     return inheritance.connectors(i.repo.members, i.closure, injective=True, include_self=False)
@@ -246,11 +252,11 @@ def _(spark, sf_dir):
     return _trace(spark, sf_dir).where("iteration > 0").select("iteration", F.round("l1", 9).alias("l1"))
 
 
-@query("importance_fixpoint")
+@query("importance_fixpoint", "SELECT kind, id, round(imp, 7) AS imp FROM imp_40", rounds=40)
 def _(spark, sf_dir):
     """Run to a change of less than 1e-9 a round instead of a fixed number of rounds."""
     i = ix(spark, sf_dir)
-    return importance.fixpoint(i.repo, i.parents, i.base, connector_parents=i.connector_parents)
+    return importance.fixpoint(i.repo, i.parents, i.base, connector_parents=i.connector_parents).select("kind", "id", F.round("imp", 7).alias("imp"))
 
 
 def _grid(spark: SparkSession, sf_dir: str, k: int, w: tuple[float, float, float]) -> DataFrame:
@@ -299,11 +305,11 @@ def _(spark, sf_dir):
     return importance.fixpoint(i.repo, i.parents, i.base, iterations=5, universal="none", connector_parents=i.connector_parents).select("kind", "id", F.round("imp", 9).alias("imp"))
 
 
-@query("importance_pinned_universal")
+@query("importance_pinned_universal", "SELECT kind, id, round(imp, 9) AS imp FROM imp_5", universal="pinned", rounds=5)
 def _(spark, sf_dir):
     """The artificial connector counts in degrees and gives nothing back, so mass leaks."""
     i = ix(spark, sf_dir)
-    return importance.fixpoint(i.repo, i.parents, i.base, iterations=5, universal="pinned_zero", connector_parents=i.connector_parents)
+    return importance.fixpoint(i.repo, i.parents, i.base, iterations=5, universal="pinned_zero", connector_parents=i.connector_parents).select("kind", "id", F.round("imp", 9).alias("imp"))
 
 
 @query("importance_top", f"SELECT kind, id, round(imp, 9) AS imp FROM (SELECT *, row_number() OVER (PARTITION BY kind ORDER BY round(imp, 12) DESC, id) AS n FROM {_LAST} WHERE kind <> 'universal') WHERE n <= 10")
@@ -312,7 +318,14 @@ def _(spark, sf_dir):
     return importance.top(imp, "component", 10).unionByName(importance.top(imp, "connector", 10)).select("kind", "id", F.round("imp", 9).alias("imp"))
 
 
-@query("importance_connectivity")
+_SPREAD = {
+    "near": "SELECT 2 * component_id AS a, 2 * connector_id + 1 AS b FROM mem UNION ALL SELECT 2 * child_id, 2 * parent_id FROM par",
+    "both_ways": "SELECT a, b FROM near UNION ALL SELECT b, a FROM near UNION ALL SELECT 2 * id + (kind = 'connector')::INT, 2 * id + (kind = 'connector')::INT FROM node",
+    "label_0": "SELECT a, min(b) AS label FROM both_ways GROUP BY 1",
+} | {f"label_{j}": f"SELECT e.a, min(label) AS label FROM both_ways e JOIN label_{j - 1} o ON o.a = e.b GROUP BY 1" for j in range(1, 31)}
+
+
+@query("importance_connectivity", "SELECT count(*) AS n_parts, max(n) AS largest, true AS self_loops FROM (SELECT label, count(*) AS n FROM label_30 GROUP BY 1)", extra=_SPREAD)
 def _(spark, sf_dir):
     i = ix(spark, sf_dir)
     return importance.connectivity(i.repo, i.parents)
@@ -421,14 +434,21 @@ def _(spark, sf_dir):
     return scoring.score(scoring.points(picked, ix(spark, sf_dir).inlined)).select("session_id", "connector_id", "distance")
 
 
-@query("monotone_violations", "SELECT session_id, 0::BIGINT AS n FROM nsel WHERE session_id < 5")
+@query("monotone_violations", "SELECT session_id, 0::BIGINT AS n FROM nsel")
 def _(spark, sf_dir):
-    return scoring.dominance(scored(spark, sf_dir).where("session_id < 5"))
+    return scoring.dominance(scored(spark, sf_dir))
+
+
+_DOMINANCE = {
+    "axes": "SELECT session_id, connector_id, component_id, penalty FROM sel JOIN plist USING (component_id)",
+    "nearer": "SELECT session_id, c.connector_id AS ca, d.connector_id AS cb FROM scored c JOIN scored d USING (session_id) WHERE c.distance > d.distance AND c.p0 <= d.p0",
+    "dominated": "SELECT n.session_id, ca, cb FROM nearer n JOIN axes y ON y.session_id = n.session_id AND y.connector_id = cb LEFT JOIN axes x ON x.session_id = n.session_id AND x.connector_id = ca AND x.component_id = y.component_id AND x.penalty <= y.penalty GROUP BY 1, 2, 3 HAVING count(x.penalty) = count(*)",
+}
 
 
-@query("restricted_violations")
+@query("restricted_violations", "SELECT session_id, count(ca) AS n FROM nsel LEFT JOIN dominated USING (session_id) GROUP BY 1", extra=_DOMINANCE)
 def _(spark, sf_dir):
-    return scoring.dominance(scored(spark, sf_dir).where("session_id < 5"), restricted=True)
+    return scoring.dominance(scored(spark, sf_dir), restricted=True)
 
 
 # ---------------------------------------------------------------- top-K and baselines
@@ -509,7 +529,15 @@ def _(spark, sf_dir):
     return baselines.all_lists(anchored(spark, sf_dir), i.inlined, i.importance_list, K)[0].select("session_id", "rank", "connector_id", "distance")
 
 
-@query("all_lists_cost")
+_EARLIEST = {
+    "earliest": "SELECT connector_id, min(rank) AS first_rank FROM plist GROUP BY 1",
+    "sooner": "SELECT session_id, connector_id, greatest(least(first_rank, rank0), coalesce((SELECT min(r) FROM cut c WHERE c.session_id = s.session_id AND round(cutoff2, 8) > round(distance * distance, 8)), 1000000000)) AS ready_at FROM scored s JOIN earliest USING (connector_id)",
+    "tenth": "SELECT session_id, ready_at FROM (SELECT *, row_number() OVER (PARTITION BY session_id ORDER BY ready_at, connector_id) AS n FROM sooner) WHERE n = 10",
+    "ended": "SELECT c.session_id, least(cap, coalesce(ready_at, cap)) AS halt_round FROM caps c LEFT JOIN tenth USING (session_id)",
+}
+
+
+@query("all_lists_cost", "SELECT session_id, halt_round, (sum(least(length, halt_round)) + least(halt_round, (SELECT count(*) FROM ilist)))::BIGINT AS cost FROM ended, plen GROUP BY 1, 2", extra=_EARLIEST)
 def _(spark, sf_dir):
     i = ix(spark, sf_dir)
     return baselines.all_lists(anchored(spark, sf_dir), i.inlined, i.importance_list, K)[1]
@@ -727,9 +755,10 @@ def _setting(spark, sf_dir, k):
     return once(spark, ("setting", sf_dir, k), make)
 
 
+_SHARED = f"SELECT session_id, count(*) FILTER (a.rank IS NOT NULL AND b.rank IS NOT NULL) / {K}.0::DOUBLE AS shared, round(CASE WHEN count(*) < 2 THEN 1 ELSE 1 - 6 * sum((coalesce(a.rank, {K + 1}) - coalesce(b.rank, {K + 1})) * (coalesce(a.rank, {K + 1}) - coalesce(b.rank, {K + 1}))) / (count(*) * (count(*) * count(*) - 1)) END, 6) AS rho FROM (SELECT * FROM {{a}} WHERE rank <= {K}) a FULL JOIN (SELECT * FROM {{b}} WHERE rank <= {K}) b USING (session_id, connector_id) GROUP BY 1"
 for _k in range(1, len(SETTINGS)):
 
-    @query(f"weight_sensitivity_{_k}")
+    @query(f"weight_sensitivity_{_k}", f"SELECT {_k} AS setting_id, round(avg(shared), 6) AS avg_overlap, round(avg(rho), 6) AS avg_rho FROM ({_SHARED.format(a='top_all_s0', b='top_all')})", extra=renamed("s0", weights=SETTINGS[0], rounds=5), weights=SETTINGS[_k], rounds=5)
     def _(spark, sf_dir, k=_k):
         a, b = _setting(spark, sf_dir, 0), _setting(spark, sf_dir, k)
         both = a.join(b.select("session_id", "connector_id"), ["session_id", "connector_id"]).groupBy("session_id").agg((F.count("*") / K).alias("overlap"))
@@ -740,7 +769,15 @@ for _k in range(1, len(SETTINGS)):
         return _setting(spark, sf_dir, k).select("session_id", "rank", "connector_id", "distance")
 
 
-@query("held_out_ranking")
+_LATE = {
+    "later": "SELECT l_partkey AS component_id, count(*) AS n_later FROM lineitem JOIN orders ON o_orderkey = l_orderkey WHERE o_orderdate >= TIMESTAMP '2000-01-01' GROUP BY 1",
+    "by_use": "SELECT session_id, connector_id, row_number() OVER (PARTITION BY session_id ORDER BY amount DESC, connector_id) AS rank FROM pt JOIN (SELECT connector_id, sum(n_later) AS amount FROM mem JOIN later USING (component_id) GROUP BY 1) USING (connector_id)",
+}
+for _k in range(len(SETTINGS)):
+    _LATE |= renamed(f"s{_k}", weights=SETTINGS[_k], rounds=5)
+
+
+@query("held_out_ranking", " UNION ALL ".join(f"SELECT {k} AS setting_id, round(avg(rho), 6) AS avg_rho FROM ({_SHARED.format(a='by_use', b=f'top_all_s{k}')})" for k in range(len(SETTINGS))), extra=_LATE)
 def _(spark, sf_dir):
     """Rank agreement of each setting with a ranking by later use, a stand-in for a user's own: members' lines in orders from 2000 on."""
     i = ix(spark, sf_dir)
@@ -838,7 +875,7 @@ def _(spark, sf_dir):
     return baselines.browse(asked, repository(spark, sf_dir).components)
 
 
-@query("usage_as_of")
+@query("usage_as_of", "SELECT event_id, last_total FROM events e ASOF LEFT JOIN (SELECT o_custkey, o_orderdate, max(o_totalprice) AS last_total FROM orders GROUP BY 1, 2) o ON e.user_id = o.o_custkey AND e.ts >= o.o_orderdate")
 def _(spark, sf_dir):
     """Each event with the latest order total of its user at that time."""
     e = tables.table(spark, sf_dir, "events").select("event_id", "user_id", F.col("ts").cast("timestamp").alias("at"))
