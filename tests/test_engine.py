@@ -161,6 +161,15 @@ def test_refined_is_exhaustive(spark, small, k, n):
     assert all(r.n_better == 0 for r in topk.certificate(answers, runs, scoring.score(scoring.points(sel, small.inlined))).collect())
 
 
+
+def test_refined_beyond_named_picks(spark, small, monkeypatch):
+    """Requests of more picks than are named in the plan go by the shared folder and give the same."""
+    args = (workloads.uniform(spark, 200, 8, 4), small.inlined, small.importance_list, small.definitions, small.closure, 5)
+    want = [sorted(map(tuple, x.collect())) for x in topk.refined(*args, first_block=7)]
+    monkeypatch.setattr(topk, "NAMED", 3)
+    assert [sorted(map(tuple, x.collect())) for x in topk.refined(*args, first_block=7)] == want and len(want[0]) == 40
+
+
 def test_small_prefixes_give_the_same(spark, small):
     sel = workloads.uniform(spark, 200, 8, 4)
     args = (sel, small.inlined, small.importance_list, small.definitions, small.closure, 3)
