@@ -10,6 +10,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from joinery.functions.storage import fresh
+
 
 def events(df: DataFrame) -> DataFrame:
     """event_id, at, user_id, event_type, k of raw events, batch or stream."""
@@ -26,10 +28,14 @@ def usage(stream: DataFrame, length: str = "1 day", slide: str | None = None, la
     return stream.withWatermark("at", late).groupBy(w.alias("w"), "event_type").count().select(F.col("w.start").alias("window_start"), "event_type", F.col("count").alias("n"))
 
 
-def sessions(stream: DataFrame, gap: str = "1 hour", late: str = "1 day") -> DataFrame:
-    """(user_id, session_start, n): runs of a user's events without a gap."""
-    w = F.session_window("at", gap)
-    return stream.withWatermark("at", late).groupBy(w.alias("w"), "user_id").count().select("user_id", F.col("w.start").alias("session_start"), F.col("count").alias("n"))
+def sessions(stream: DataFrame, gap: str = "1 hour", late: str | None = None) -> DataFrame:
+    """(user_id, session_start, n): runs of a user's events without a gap, which begins at its whole length.
+
+    Session windows leave out what comes behind the watermark in every output mode, and the files of a backlog have no order in
+    time. So there is a watermark only for those who name one; without it the mode must be complete.
+    """
+    w = F.session_window("at", f"{gap} -1 microseconds")  # Spark's own windows still join where they touch
+    return (stream.withWatermark("at", late) if late else stream).groupBy(w.alias("w"), "user_id").count().select("user_id", F.col("w.start").alias("session_start"), F.col("count").alias("n"))
 
 
 def once(stream: DataFrame, late: str = "1 day") -> DataFrame:
@@ -50,11 +56,17 @@ def adopted_within(selected: DataFrame, adopted: DataFrame, minutes: int = 30) -
 
 
 def drain(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
-    """All that a stream has now, by way of a memory sink."""
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
+    """All that a stream has now: micro-batches are written to the shared folder, in complete mode each over the one before."""
+    spark, path = stream.sparkSession, fresh(stream.sparkSession, name)
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={0 if mode == 'complete' else number}")
+
+    keep(spark.createDataFrame([], stream.schema), 0)
+    writer = stream.writeStream.foreachBatch(keep).queryName(name).outputMode(mode).trigger(availableNow=True)
     query = (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    return spark.read.schema(stream.schema).parquet(path).select(*stream.columns)
 
 
 def completions(stream: DataFrame, complete: Callable[[DataFrame], DataFrame], path: str, checkpoint: str) -> None:

@@ -1,5 +1,6 @@
 """The completion engine: worked examples, proofs as properties, edge cases, plans."""
 
+import datetime
 import math
 import pathlib
 import random
@@ -432,3 +433,16 @@ def test_generator_has_the_asked_shape(spark):
     assert r.connectors.count() == 1400 and r.components.agg(F.max("level")).first()[0] <= 20
     assert r.members.groupBy("connector_id").count().agg(F.max("count")).first()[0] <= 10
     assert not r.members.join(r.components, "component_id", "left_anti").count()
+
+
+def test_sessions_in_any_order_of_files(spark, tmp_path):
+    """Files older than the watermark are counted, and a pause of the gap's whole length starts a session."""
+    at = datetime.datetime(2024, 1, 10)
+    hour, tick = datetime.timedelta(hours=1), datetime.timedelta(microseconds=1)
+    files = [[(1, at, 1), (2, at + hour, 1), (3, at, 2), (4, at + hour - tick, 2)], [(5, at - 120 * hour, 1)], [(6, at - 240 * hour, 3)]]
+    schema = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+    for rows in files:
+        spark.createDataFrame([(*r, "view", 1.0, "{}") for r in rows], schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = live.source(spark, str(tmp_path / "in"), spark.read.parquet(str(tmp_path / "in")).schema)
+    got = live.drain(live.sessions(stream), "t_sessions").select("user_id", F.col("session_start").cast("timestamp_ntz"), "n").collect()
+    assert sorted(map(tuple, got)) == [(1, at - 120 * hour, 1), (1, at, 1), (1, at + hour, 1), (2, at, 2), (3, at - 240 * hour, 1)]
