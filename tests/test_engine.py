@@ -446,3 +446,18 @@ def test_sessions_in_any_order_of_files(spark, tmp_path):
     stream = live.source(spark, str(tmp_path / "in"), spark.read.parquet(str(tmp_path / "in")).schema)
     got = live.drain(live.sessions(stream), "t_sessions").select("user_id", F.col("session_start").cast("timestamp_ntz"), "n").collect()
     assert sorted(map(tuple, got)) == [(1, at - 120 * hour, 1), (1, at, 1), (1, at + hour, 1), (2, at, 2), (3, at - 240 * hour, 1)]
+
+
+def test_recursive_closure_of_any_size(spark):
+    """Neither rows nor levels beyond Spark's usual limits end the recursion; a circle does."""
+    n, limit = 120, spark.conf.get("spark.sql.cteRecursionRowLimit")
+    nodes = spark.range(n).select(F.col("id").alias("component_id"))
+    chain = nodes.where("component_id > 0").select(F.col("component_id").alias("child_id"), (F.col("component_id") - 1).alias("parent_id"))
+    try:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", "1000")
+        got = {tuple(r) for r in inheritance.recursive(chain, nodes).collect()}
+        assert got == {(s, g, s - g) for s in range(n) for g in range(s + 1)}
+        with pytest.raises(Exception, match="RECURSION_LEVEL_LIMIT"):
+            inheritance.recursive(spark.createDataFrame([(1, 2), (2, 1)], "child_id long, parent_id long"), nodes).collect()
+    finally:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", limit)
