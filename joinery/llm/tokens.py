@@ -75,13 +75,13 @@ class ChunkCache(dict):
     def of(path: str) -> ChunkCache:
         return _CACHES.get(path) or _CACHES.setdefault(path, ChunkCache(path))
 
-    def __init__(self, path: str, before: str = "") -> None:
+    def __init__(self, path: str, before: str = "", tokenizer=None) -> None:
         super().__init__()
         from tokenizers import Tokenizer
 
         self.path, self.before, self.spaced, self.marks = path, before, None, self
         self.older: dict[str, bytes] = {}
-        self.tokenizer = Tokenizer.from_file(path)
+        self.tokenizer = tokenizer or Tokenizer.from_file(path)
         self.model, self.plain = self.tokenizer.model, _plain_letters(self.tokenizer)
         pre = self.tokenizer.pre_tokenizer
         self.lowers = self.tokenizer.normalizer is not None and self.tokenizer.normalizer.normalize_str("É") == "é"
@@ -136,7 +136,7 @@ class ChunkCache(dict):
     def after_space(self) -> ChunkCache:
         """The cache of chunks that a space comes before."""
         if self.spaced is None:
-            self.spaced = ChunkCache(self.path, " ")
+            self.spaced = ChunkCache(self.path, " ", self.tokenizer)
             self.spaced.marks = self
         return self.spaced
 
@@ -209,6 +209,9 @@ def _encoded(batches: Iterator[pa.RecordBatch], cache: ChunkCache, end: bytes) -
         edge = edge.tolist()
         for d, a, b in zip(names, edge[:-1], edge[1:], strict=True):
             yield d, ids[a:b].tobytes() + end
+        del texts
+        # what a pool keeps for itself would add up over all workers of an executor that were ever busy
+        pa.default_memory_pool().release_unused()
 
 
 # ---------------------------------------------------------------- bit-packed shards
