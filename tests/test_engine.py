@@ -461,3 +461,12 @@ def test_recursive_closure_of_any_size(spark):
             inheritance.recursive(spark.createDataFrame([(1, 2), (2, 1)], "child_id long, parent_id long"), nodes).collect()
     finally:
         spark.conf.set("spark.sql.cteRecursionRowLimit", limit)
+
+
+def test_index_makes_only_what_is_asked_for(spark, monkeypatch):
+    """Importance to a fixpoint needs neither lists nor the rounds of the index's own importance."""
+    i = build(repo_of(spark, INTERFACES, MEMBERS))
+    monkeypatch.setattr(queries, "ix", lambda spark, sf_dir: i)
+    got = queries.QUERIES["importance_fixpoint"](spark, "").where("kind = 'connector'")
+    assert {r.id for r in got.collect()} == set(MEMBERS)
+    assert not {"imp", "importance_list", "lists", "inlined", "definitions", "lengths"} & vars(i).keys()
