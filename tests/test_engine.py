@@ -289,6 +289,27 @@ def test_seeded_lists_cover_the_whole_lattice(spark, sf):
     assert max(len(pins[r.component_id]) for r in got) == 4
 
 
+def test_streamed_lists_equal_grouped_ones(spark, sf, monkeypatch):
+    """Both ties, with hot components in many blocks; the query neither deals nor groups the rows of its lists."""
+    monkeypatch.setattr(lists, "BLOCK", 7)
+    r = tables.map_b(spark, sf)
+    closure = inheritance.interface_gap(inheritance.syntactic(r.items), r.items)
+    for tie in ("min_id", "seeded"):
+        got, want = (sorted(map(tuple, f(r.members, closure, tie, 7).collect())) for f in (lists.stand_ins_streamed, lists.stand_ins))
+        assert got == want and len(got) > 1000
+    plan = queries.QUERIES["penalty_lists_seeded"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate" not in plan.split("Join Inner")[0] and "Repartition" not in plan.split("Join Inner")[0]
+
+
+def test_shared_items_give_the_same_inheritance(spark, sf):
+    """With special components that bring their items along, and of a few of them only."""
+    items = tables.map_b(spark, sf).items
+    want = set(map(tuple, inheritance.syntactic(items).collect()))
+    few = items.select("component_id").where("component_id % 7 = 0")
+    assert set(map(tuple, inheritance.syntactic(items, shared=True).collect())) == want
+    assert set(map(tuple, inheritance.syntactic(items, shared=True, special=few).collect())) == {p for p in want if p[0] % 7 == 0}
+
+
 def test_monotone_only_over_all_axes(spark, small):
     scored = scoring.score(scoring.points(workloads.uniform(spark, 200, 6, 3), small.inlined))
     assert all(r.n == 0 for r in scoring.dominance(scored).collect())
