@@ -310,6 +310,22 @@ def test_shared_items_give_the_same_inheritance(spark, sf):
     assert set(map(tuple, inheritance.syntactic(items, shared=True, special=few).collect())) == {p for p in want if p[0] % 7 == 0}
 
 
+def test_unlisted_answers_equal_those_from_lists(spark, sf):
+    """On both lattices, with more equal connectors than are asked for; the query answers from the whole one, parts among its picks."""
+    for coarse in (True, False):
+        r = tables.map_b(spark, sf, coarse=coarse)
+        closure = inheritance.interface_gap(inheritance.syntactic(r.items), r.items)
+        n = r.components.count()
+        picked = workloads.uniform(spark, n, 50, 3).withColumn("component_id", F.col("component_id") + 1)
+        whole = r.members.groupBy("connector_id").agg(F.collect_set("component_id").alias("members"), F.lit(0.0).alias("p0"), F.lit(0).alias("rank0"))
+        listed = lists.penalty(r.members, closure).join(whole, "connector_id")
+        for k in (1, queries.K):
+            want = set(map(tuple, baselines.exhaustive(picked, listed, k).collect()))
+            assert set(map(tuple, baselines.unlisted(picked, r.members, closure, k).collect())) == want and len(want) > 40 * k
+    assert set(map(tuple, queries.QUERIES["topk_facets"](spark, sf).collect())) == want
+    assert picked.join(r.components, "component_id").where("level = 4").count() > 0
+
+
 def test_monotone_only_over_all_axes(spark, small):
     scored = scoring.score(scoring.points(workloads.uniform(spark, 200, 6, 3), small.inlined))
     assert all(r.n == 0 for r in scoring.dominance(scored).collect())
