@@ -259,6 +259,23 @@ def test_traces_beyond_the_first_prefix(spark, small):
         assert got == want and max(depth.values()) > 10
 
 
+def test_traces_over_sets_equal_single_accesses(spark, small):
+    """The same accesses, halts and cut-offs as entry by entry, of sessions that halt early, late and never; none has a task of its own."""
+    halted = set()
+    for n, k in ((1, 1), (2, 3), (5, 1), (3, 500)):
+        sel = workloads.uniform(spark, 200, 40, n).unionByName(spark.createDataFrame([(99, 10**9)], "session_id long, component_id long"))
+        scored = scoring.score(scoring.points(sel, small.inlined))
+        df = topk.replay_sessions(sel, small.inlined, small.importance_list, scored, k)
+        assert "FlatMapGroupsInPandas" not in df._jdf.queryExecution().toString()
+        got, want = ({tuple(r)[:2]: tuple(r)[2:] for r in x.collect()} for x in (df, topk.replay_sessions(sel, small.inlined, small.importance_list, scored, k, granularity="access")))
+        assert df.count() == len(got) and got.keys() == want.keys() and len({s for s, _ in got}) == 41
+        assert all(got[x][:4] == want[x][:4] and abs(got[x][4] - want[x][4]) < 1e-12 for x in want)
+        total = small.importance_list.count()
+        ends = {s: max(v[1] for (q, _), v in want.items() if q == s and v[0] == 0) for s in {s for s, _ in want}}
+        halted |= {"never" if e == total else "early" if e < 40 else "late" for e in ends.values()}
+    assert halted == {"never", "early", "late"}
+
+
 def test_access_trace_has_every_session(spark, sf):
     rows = queries.QUERIES["access_trace"](spark, sf).groupBy("session_id").agg(F.count("*").alias("n"), F.max("step").alias("last")).collect()
     assert {r.session_id for r in rows} == set(range(50)) and all(r.n == r.last for r in rows)
